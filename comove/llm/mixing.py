@@ -97,8 +97,11 @@ def shard_quotas(copies: DataFrame, shards: int = SHARDS, seed: int = SEED) -> D
         start = F.struct(total.alias("rest"), F.floor((total + 1) / 2).cast("long").alias("draws"), F.array().cast("array<bigint>").alias("got"))
         return F.aggregate(node, start, take)["got"]
 
+    def all_lefts(depth: int) -> Column:
+        return F.transform("nodes", lambda node, i: left_share(node, i, depth))
+
     for depth in range(shards.bit_length() - 1):
-        row = row.withColumn("lefts", F.transform("nodes", lambda node, i, d=depth: left_share(node, i, d)))
+        row = row.withColumn("lefts", all_lefts(depth))
         row = row.withColumn("nodes", F.flatten(F.zip_with("nodes", "lefts", lambda node, left: F.array(left, F.zip_with(node, left, lambda a, b: a - b)))))
     ends = lambda i: F.slice(F.aggregate("nodes", F.array(F.lit(0).cast("long")), lambda a, node: F.array_append(a, F.element_at(a, -1) + F.element_at(node, i))), 2, shards)
     made = row.select(F.explode(F.transform("list", lambda x, i: F.struct(F.when(~x["none"], x["s"]).alias("source"), ends(i + 1).alias("ends")))).alias("x"))

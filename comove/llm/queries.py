@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, substring_dedup
+from . import html_text, language_id, mixing, pii, quality, substring_dedup
 from .stage import read
 
 
@@ -14,13 +14,33 @@ def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup.dedup_substrings(read(spark, sf_dir, "documents"), texts=False)
 
 
+def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find_personal_data(read(spark, sf_dir, "documents")).drop("found")
+
+
+def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify(read(spark, sf_dir, "documents"))
+
+
+def op7_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(read(spark, sf_dir, "pages"))
+
+
 def op8_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     made = mixing.plan(read(spark, sf_dir, "documents"))
     return made.selectExpr("doc_id", "size", "source_size", "target", "taken", "array_join(transform(pieces, p -> concat(p.copy, ':', p.words, '@', p.shard)), ',') as pieces")
 
 
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.score(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_substring_dedup": op1_substring_dedup,
+    "op2_personal_data": op2_personal_data,
+    "op4_language": op4_language,
+    "op7_main_text": op7_main_text,
     "op8_mixture": op8_mixture,
+    "op10_quality": op10_quality,
 }
 ORACLES: dict[str, str] = {}
