@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import html_text, language_id, mixing, pii, quality, substring_dedup
+from . import decontaminate, fingerprint, hmm_lm, html_text, language_id, mixing, near_dedup, pii, quality, substring_dedup
 from .stage import read
 
 
@@ -18,10 +18,22 @@ def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_personal_data(read(spark, sf_dir, "documents")).drop("found")
 
 
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_leaks(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"))
+
+
 def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.identify(read(spark, sf_dir, "documents"))
 
 
+def op5_hmm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return hmm_lm.score(read(spark, sf_dir, "documents"))
+
+
+def op6_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_duplicates(read(spark, sf_dir, "documents"))
+
+
 def op7_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(read(spark, sf_dir, "pages"))
 
@@ -31,6 +43,10 @@ def op8_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     return made.selectExpr("doc_id", "size", "source_size", "target", "taken", "array_join(transform(pieces, p -> concat(p.copy, ':', p.words, '@', p.shard)), ',') as pieces")
 
 
+def op9_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint.compare_edited(read(spark, sf_dir, "documents"))
+
+
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
 
@@ -38,9 +54,13 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_substring_dedup": op1_substring_dedup,
     "op2_personal_data": op2_personal_data,
+    "op3_decontamination": op3_decontamination,
     "op4_language": op4_language,
+    "op5_hmm_score": op5_hmm_score,
+    "op6_near_duplicates": op6_near_duplicates,
     "op7_main_text": op7_main_text,
     "op8_mixture": op8_mixture,
+    "op9_fingerprint": op9_fingerprint,
     "op10_quality": op10_quality,
 }
 ORACLES: dict[str, str] = {}
