@@ -190,9 +190,10 @@ def entropies(model: Model, column: pa.Array) -> tuple[np.ndarray, np.ndarray, n
 
 def judge(model: Model, column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(best language, score, best cross-entropy, rejected); best is -1 without a letter."""
-    h, sizes, letters = entropies(model, column)
     if not model.langs:
-        return np.full(len(sizes), -1), np.zeros(len(sizes)), np.zeros(len(sizes)), np.ones(len(sizes), bool)
+        n = len(column)
+        return np.full(n, -1), np.zeros(n), np.zeros(n), np.ones(n, bool)
+    h, sizes, letters = entropies(model, column)
     best = np.argmin(h, axis=1)
     low = h[np.arange(len(h)), best]
     margin = np.partition(h, 1, axis=1)[:, 1] - low if len(model.langs) > 1 else np.full(len(h), 1.0)

@@ -2,13 +2,15 @@
 
 Every text gets a set of word shingles and a MinHash signature. Equal sets collapse to
 their smallest document. The rest are posted under each (coordinate, value) pair of their
-signature. A pair of documents can only reach ``MATCHES`` equal coordinates out of
-``COORDINATES`` if it shares one of the ``COORDINATES - MATCHES + 1`` rarest values of
-either, so values are counted, values that occur once are skipped, and each document keeps
+signature, for the first ``POSTED`` of its ``COORDINATES``. A pair of documents can only
+reach ``MATCHES`` equal posted coordinates if it shares one of the
+``POSTED - MATCHES + 1`` rarest values of either, so values are counted, values that occur once are skipped, and each document keeps
 only that prefix of rarest values; a document with too few shared values is skipped as a
-whole. Each posting list is merged once, in order: a document joins the leaders it
-matches well enough, by full signature, or becomes a leader itself, so memory grows with
-leaders and no list is turned into pairs.
+whole. Each posting list is merged once, in order: a document joins the first leader that
+its full signature matches well, or becomes a leader itself, and visits earlier leaders
+that it matches less well (of two linked documents of different leaders, the one of the
+later leader visits the earlier). Memory grows with leaders and no list is turned into
+pairs.
 
 A leader's family is confirmed on full shingle sets. Against the family's common
 shingles (those of more than half of it) a document is its missing and its extra
@@ -31,8 +33,8 @@ from . import textkernel as tk
 from .stage import materialise
 
 SHINGLE, PERCENT = 5, 85
-COORDINATES, MATCHES = 32, 16
-JOIN_LEADER, VISIT_LEADER = 24, 14
+COORDINATES, POSTED, MATCHES = 64, 32, 16
+JOIN_LEADER, VISIT_LEADER = 48, 34
 _RNG = np.random.default_rng(20_240_602)
 _A = _RNG.integers(1, 1 << 63, COORDINATES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _B = _RNG.integers(0, 1 << 63, COORDINATES, dtype=np.uint64)
@@ -89,14 +91,14 @@ def _sign(k: int):
 
 def _post(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """One posting per coordinate: a hash of (coordinate, value)."""
-    salt = tk.mix(np.arange(1, COORDINATES + 1, dtype=np.uint64)) << np.uint64(32)
+    salt = tk.mix(np.arange(1, POSTED + 1, dtype=np.uint64)) << np.uint64(32)
     for batch in batches:
         for at in range(0, batch.num_rows, 4096):
             part = batch.slice(at, 4096)
             n = part.num_rows
-            values = np.frombuffer(b"".join(part.column(1).to_pylist()), np.uint32).reshape(n, COORDINATES).astype(np.uint64)
+            values = np.frombuffer(b"".join(part.column(1).to_pylist()), np.uint32).reshape(n, COORDINATES)[:, :POSTED].astype(np.uint64)
             keys = tk.mix(values ^ salt[None, :])
-            yield pa.RecordBatch.from_arrays([pa.array(tk.signed(keys.ravel())), pa.array(np.repeat(part.column(0).to_numpy(), COORDINATES))], names=["key", "doc_id"])
+            yield pa.RecordBatch.from_arrays([pa.array(tk.signed(keys.ravel())), pa.array(np.repeat(part.column(0).to_numpy(), POSTED))], names=["key", "doc_id"])
 
 
 class _Leaders:
@@ -109,14 +111,14 @@ class _Leaders:
     def meet(self, doc: int, signature: np.ndarray) -> list[int]:
         n = len(self.ids)
         match = (self.signatures[:n] == signature).sum(1)
-        out = [self.ids[i] for i in np.flatnonzero(match >= VISIT_LEADER)]
-        if n == 0 or match.max() < JOIN_LEADER:
+        good = np.flatnonzero(match >= JOIN_LEADER)
+        own = int(good[0]) if len(good) else n
+        if own == n:
             if n == len(self.signatures):
                 self.signatures = np.concatenate([self.signatures, np.zeros_like(self.signatures)])
             self.signatures[n] = signature
             self.ids.append(doc)
-            out.append(doc)
-        return out
+        return [self.ids[i] for i in np.flatnonzero(match[:own] >= VISIT_LEADER)] + [self.ids[own]]
 
 
 def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -229,7 +231,13 @@ def family_links(sets: list[np.ndarray], percent: int = PERCENT) -> list[tuple[i
         lists = [list_doc[a:b] for a, b in zip(begin_of[mine].tolist(), end_of[mine].tolist(), strict=True) if b - a > 1]
         if not lists:
             continue
-        met, shared = np.unique(np.concatenate(lists), return_counts=True)
+        together = np.concatenate(lists)
+        if len(together) > n:
+            tally = np.bincount(together, minlength=n)
+            met = np.flatnonzero(tally)
+            shared = tally[met]
+        else:
+            met, shared = np.unique(together, return_counts=True)
         for y in met[f[x] + f[met] - step * shared <= room].tolist():
             if y != x:
                 forest.union(x, y)
@@ -302,7 +310,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     lists = prefix.join(heads, "doc_id").select("key", "doc_id", "signature").repartition("key").sortWithinPartitions("key", "doc_id")
     families = lists.mapInArrow(_merge, "leader long, doc_id long").distinct()
     families = materialise(families.groupBy("doc_id").agg(F.collect_list("leader").alias("leaders")), "families")
-    sets = texts.join(families, "doc_id").select("doc_id", "text", "leaders").mapInArrow(_ship(k), "leader long, doc_id long, shingles binary")
+    sets = texts.hint("merge").join(families, "doc_id").select("doc_id", "text", "leaders").mapInArrow(_ship(k), "leader long, doc_id long, shingles binary")
     links = sets.repartition("leader").sortWithinPartitions("leader", "doc_id").mapInArrow(_confirm(percent), "a long, b long")
     labels = components(links.where("a <> b"))
     out = signed.join(classes, ["d1", "d2", "n_shingles"], "left").join(labels.withColumnRenamed("node", "class_id"), "class_id", "left")

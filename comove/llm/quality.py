@@ -196,7 +196,8 @@ def _logits(x: np.ndarray, net: dict[str, np.ndarray]) -> np.ndarray:
 
 
 def probability(x: np.ndarray, net: dict[str, np.ndarray]) -> np.ndarray:
-    return 1 / (1 + np.exp(-np.clip(_logits(x, net) / net["heat"], -30, 30)))
+    """Probabilities to nine places, so that a batch's shape leaves no trace."""
+    return np.round(1 / (1 + np.exp(-np.clip(_logits(x, net) / net["heat"], -30, 30))), 9)
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", max_fit: int = MAX_FIT):
