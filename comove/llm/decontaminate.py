@@ -29,7 +29,7 @@ from . import textkernel as tk
 
 GRAM, EDIT_RATE = 3, 0.2
 WALKS, BANDS, SAMPLES, STRETCH = 6, 8, 2, 3
-BLOCK_WORDS, GAP, SEED = 2_000_000, 12, 31
+BLOCK_WORDS, SEED = 2_000_000, 31
 MAX_STEPS = 1 << 12
 _RNG = np.random.default_rng(SEED)
 _STEP = _RNG.integers(0, 1 << 63, (WALKS, MAX_STEPS), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -96,14 +96,14 @@ class Items:
     ids: list[int]
     words: np.ndarray
     first: np.ndarray
+    size: np.ndarray
+    lengths: np.ndarray  # distinct item lengths from GRAM on
     grams: np.ndarray  # sorted distinct q-grams
-    sieve: np.ndarray  # a bit table in front of them
+    gram_lengths: np.ndarray  # for each q-gram, the lengths of items that have it, as bits
+    sieve: np.ndarray  # a bit table in front of the q-grams
     keys: np.ndarray  # sorted band keys
     key_item: np.ndarray
-
-    @property
-    def size(self) -> np.ndarray:
-        return np.diff(self.first)
+    sets: list[frozenset]  # distinct words of each item
 
 
 def prepare(ids: list[int], texts: list[str | None]) -> Items:
@@ -113,89 +113,109 @@ def prepare(ids: list[int], texts: list[str | None]) -> Items:
     row = np.repeat(np.arange(len(size)), size)
     n = max(0, len(words) - GRAM + 1)
     own = np.flatnonzero(row[:n] == row[GRAM - 1 :]) if n else np.zeros(0, np.int64)
-    grams = np.unique(tk.gram_sums(words).of(own, own + GRAM)) if len(own) else np.zeros(0, np.uint64)
+    lengths = np.unique(size[size >= GRAM])
+    grams, index = np.unique(tk.gram_sums(words).of(own, own + GRAM), return_inverse=True) if len(own) else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
+    gram_lengths = np.zeros(len(grams), np.uint64)
+    if len(own):  # more than 64 lengths share bits, which only lets more windows through
+        np.bitwise_or.at(gram_lengths, index, np.uint64(1) << (np.searchsorted(lengths, size[row[own]]) % 64).astype(np.uint64))
     sieve = np.zeros(1 << 20, bool)
     sieve[(grams & np.uint64((1 << 20) - 1)).astype(np.int64)] = True
     some = np.flatnonzero(size)
     keys = band_keys(words, first[:-1][some], size[some], size[some])
     item = np.repeat(some, keys.shape[1])
     order = np.argsort(keys.ravel(), kind="stable")
-    return Items(list(ids), words, first, grams, sieve, keys.ravel()[order], item[order])
+    sets = [frozenset(words[a:b].tolist()) for a, b in zip(first[:-1], first[1:], strict=True)]
+    return Items(list(ids), words, first, size, lengths, grams, gram_lengths, sieve, keys.ravel()[order], item[order], sets)
 
 
-def _hits(part: tk.Slice, items: Items) -> np.ndarray:
-    """Positions whose q-gram some item has."""
+def _hits(part: tk.Slice, items: Items) -> tuple[np.ndarray, np.ndarray]:
+    """Positions whose q-gram some item has, and those items' lengths as bits."""
     n = len(part.hash) - GRAM + 1
     if n <= 0 or not len(items.grams):
-        return np.zeros(0, np.int64)
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
     gram = tk.gram_sums(part.hash).of(np.arange(n), np.arange(GRAM, n + GRAM))
     at = np.flatnonzero(items.sieve[(gram & np.uint64((1 << 20) - 1)).astype(np.int64)])
     found = np.minimum(np.searchsorted(items.grams, gram[at]), len(items.grams) - 1)
-    at = at[items.grams[found] == gram[at]]
     row = part.row
-    return at[row[at] == row[at + GRAM - 1]]
+    good = (items.grams[found] == gram[at]) & (row[at] == row[at + GRAM - 1])
+    return at[good], items.gram_lengths[found[good]]
+
+
+def _windows(part: tk.Slice, items: Items) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(start, words, item length, row) of the windows that may hold an item: with enough
+    q-grams of items of their length. Starts lie at most half the allowed edits apart."""
+    hits, bits = _hits(part, items)
+    row, out = part.row, []
+    for place, n in enumerate(items.lengths.tolist()):
+        own = hits[(bits >> np.uint64(place % 64)) & np.uint64(1) == 1]
+        e = int(edits_allowed(n))
+        need, stride = max(1, n - GRAM + 1 - GRAM * e), max(1, e // 2)
+        if len(own) < need:
+            continue
+        r = row[own]
+        fresh = np.flatnonzero(np.concatenate([[True], (np.diff(own) > n + e) | (r[1:] != r[:-1])]))
+        last = np.append(fresh[1:], len(own)) - 1
+        begin, end = part.first[r[fresh]], part.first[r[fresh] + 1]
+        c = np.flatnonzero((last - fresh + 1 >= need) & (end - begin >= n - e))
+        if not len(c):
+            continue
+        a = np.maximum(begin[c], own[fresh[c]] - e)
+        z = np.maximum(a, np.minimum(end[c] - n, own[last[c]] + GRAM - n + e))
+        count = (z - a) // stride + 2  # the last one ends with the cluster
+        start, which = np.minimum(np.repeat(a, count) + (np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)) * stride, np.repeat(z, count)), np.repeat(c, count)
+        inside = np.searchsorted(own, np.minimum(start + n - GRAM + 1 + stride, end[which])) - np.searchsorted(own, np.maximum(start - stride, begin[which]))
+        good = inside >= need
+        start, which = start[good], which[good]
+        out.append((start, np.minimum(n, end[which] - start), np.full(len(start), n), r[fresh[which]]))
+    if not out:
+        return tuple(np.zeros(0, np.int64) for _ in range(4))
+    return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
 def find_in_slice(part: tk.Slice, items: Items) -> list[tuple[int, int, int, int, int]]:
     """(row, item, distance, first word, end word) of the items found in a slice."""
-    hits, row = _hits(part, items), part.row
+    row = part.row
     out: dict[tuple[int, int], tuple[int, int, int]] = {}
-    sizes = items.size
-    for n in np.unique(sizes[(sizes > 0) & (sizes < GRAM)]).tolist():  # too short for q-grams: exact only
-        own = np.flatnonzero(sizes == n)
+    for n in np.unique(items.size[(items.size > 0) & (items.size < GRAM)]).tolist():  # too short for q-grams: exact only
+        own = np.flatnonzero(items.size == n)
         wanted = tk.gram_sums(items.words).of(items.first[own], items.first[own] + n)
         m = len(part.hash) - n + 1
         if m > 0:
-            at = np.flatnonzero(np.isin(h := tk.gram_sums(part.hash).of(np.arange(m), np.arange(n, m + n)), wanted))
+            h = tk.gram_sums(part.hash).of(np.arange(m), np.arange(n, m + n))
+            at = np.flatnonzero(np.isin(h, wanted))
             for p in at[row[at] == row[at + n - 1]].tolist():
                 for i in own[wanted == h[p]].tolist():
                     out.setdefault((int(row[p]), i), (0, p, p + n))
-    if len(hits):
-        fresh = np.flatnonzero(np.concatenate([[True], (np.diff(hits) > GAP) | (row[hits[1:]] != row[hits[:-1]])]))
-        last = np.append(fresh[1:], len(hits)) - 1
-        low, high, many, owner = hits[fresh], hits[last] + GRAM, last - fresh + 1, row[hits[fresh]]
-        begin, end = part.first[owner], part.first[owner + 1]
-        starts, lengths, targets, clusters = [], [], [], []
-        for n in np.unique(sizes[sizes >= GRAM]).tolist():
-            e = int(edits_allowed(n))
-            need, stride = max(1, n - GRAM + 1 - GRAM * e), max(1, e // 2)
-            c = np.flatnonzero((many >= need) & (end - begin >= n - e))
-            if not len(c):
-                continue
-            a = np.maximum(begin[c], low[c] - e)
-            z = np.maximum(a, np.minimum(end[c] - n, high[c] - n + e))
-            count = (z - a) // stride + 2  # the last one ends with the cluster
-            which = np.repeat(np.arange(len(c)), count)
-            step = np.arange(len(which)) - np.repeat(np.cumsum(count) - count, count)
-            p = np.minimum(a[which] + step * stride, z[which])
-            inside = np.searchsorted(hits, np.minimum(p + n - GRAM + 1 + stride, end[c][which])) - np.searchsorted(hits, np.maximum(p - stride, begin[c][which]))
-            good = inside >= need
-            p, which = p[good], which[good]
-            starts.append(p)
-            lengths.append(np.minimum(n, end[c][which] - p))
-            targets.append(np.full(len(p), n))
-            clusters.append(c[which])
-        if starts and len(np.concatenate(starts)):
-            start, length, target, cluster = (np.concatenate(x) for x in (starts, lengths, targets, clusters))
-            tried: set[tuple[int, int, int]] = set()
-            for lo in range(0, len(start), 20_000):
-                part_of = slice(lo, lo + 20_000)
-                keys = band_keys(part.hash, start[part_of], length[part_of], target[part_of])
-                a, b = np.searchsorted(items.keys, keys, "left"), np.searchsorted(items.keys, keys, "right")
-                for w in np.flatnonzero((b > a).any(1)).tolist():
-                    for i in {int(x) for f, g in zip(a[w], b[w], strict=True) for x in items.key_item[f:g]}:
-                        _verify(part, items, i, int(start[lo + w]), int(owner[cluster[lo + w]]), tried, out)
+    start, length, target, owner = _windows(part, items)
+    tried: set[tuple[int, int, int]] = set()
+    for lo in range(0, len(start), 20_000):
+        own = slice(lo, lo + 20_000)
+        keys = band_keys(part.hash, start[own], length[own], target[own])
+        a = np.searchsorted(items.keys, keys, "left")
+        many = np.searchsorted(items.keys, keys, "right") - a
+        window = np.repeat(np.arange(len(keys)), many.sum(1))
+        flat, times = a.ravel(), many.ravel()
+        place = np.repeat(flat, times) + np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)
+        for pair in np.unique(window * len(items.ids) + items.key_item[place]).tolist():
+            w, i = divmod(pair, len(items.ids))
+            _verify(part, items, i, int(start[lo + w]), int(owner[lo + w]), tried, out)
     return [(r, i, d, a - int(part.first[r]), b - int(part.first[r])) for (r, i), (d, a, b) in out.items()]
 
 
 def _verify(part: tk.Slice, items: Items, i: int, start: int, row: int, tried: set, out: dict) -> None:
+    """Exact edit distance, unless too few of the item's distinct words are near: every edit
+    takes away one of them at most."""
     n = int(items.size[i])
-    e = int(edits_allowed(n))
-    if out.get((row, i), (1,))[0] == 0 or (row, i, start // (e + 1)) in tried:
+    e = int(n * EDIT_RATE)
+    place = (row, i, start // (e + 1))
+    if place in tried or out.get((row, i), (1,))[0] == 0:
         return
-    tried.add((row, i, start // (e + 1)))
+    tried.add(place)
     a, b = max(int(part.first[row]), start - 2 * e - 1), min(int(part.first[row + 1]), start + n + 2 * e + 1)
-    d, s, t = best_stretch(items.words[items.first[i] : items.first[i + 1]], part.hash[a:b])
+    near = part.hash[a:b]
+    if len(items.sets[i].intersection(near.tolist())) < len(items.sets[i]) - e:
+        return
+    d, s, t = best_stretch(items.words[items.first[i] : items.first[i + 1]], near)
     if d <= e and d < out.get((row, i), (e + 1,))[0]:
         out[row, i] = (d, a + s, a + t)
 
