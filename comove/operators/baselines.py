@@ -77,11 +77,15 @@ def window_vectors(cells: DataFrame, p: ClusterParams, step: int = 1, centred: b
 
 
 def kmeans_window(cells: DataFrame, p: ClusterParams, end: int, clusters: int, seed: int = 7, centred: bool = False) -> DataFrame:
-    """Distance-based clustering over all positions of the window that ends at ``end``."""
+    """Distance-based clustering over all positions of the window that ends at ``end``, into
+    no more clusters than there are distinct vectors."""
     from pyspark.ml.clustering import KMeans
     from pyspark.ml.functions import array_to_vector
 
     rows = window_vectors(cells.where(F.col("tpos") <= end), p, 1, centred).where(F.col("window_end") == end)
+    clusters = min(clusters, rows.select("features").distinct().count())
+    if clusters < 2:
+        return rows.select("grp", "window_end", "sid", F.lit(0).alias("label"))
     rows = rows.select("grp", "window_end", "sid", array_to_vector("features").alias("features"))
     model = KMeans(k=clusters, seed=seed, maxIter=20).fit(rows)
     return model.transform(rows).select("grp", "window_end", "sid", F.col("prediction").cast("int").alias("label"))

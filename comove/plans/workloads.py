@@ -160,7 +160,7 @@ def implied(spark: SparkSession, d: str, view: str) -> DataFrame:
 
 
 def kmeans(spark: SparkSession, d: str, view: str) -> DataFrame:
-    own = cells(spark, d, view)
+    own = matrix.fill(cells(spark, d, view), "carry")
     end = own.agg(F.max("tpos")).first()[0]
     return baselines.kmeans_window(own, PARAMS[view], end, 4, centred=True)
 
@@ -211,8 +211,8 @@ def sweep_values(kind: str, data: str) -> list[tuple[float, str, int | None, Clu
             out.append((float(v), view, None, base.with_(delta=int(base.delta * v))))
         elif kind == "gamma":
             out.append((float(v), view, None, base.with_(gamma=int(base.gamma * v))))
-        else:
-            out.append((float(v), view, int(v), base))
+        else:  # more buckets of fewer suppliers move in smaller steps
+            out.append((float(v), view, int(v), base.with_(delta=base.delta * 2 // 3) if data == "supplier" else base))
     return out
 
 
