@@ -31,6 +31,7 @@ SCOPE = frozenset("table td th ul ol dl div article section main body html aside
 NOISE = re.compile(
     r"(?:^|[\s_-])(?:ad|ads|advert\w*|adsense|sponsor\w*|promo\w*|banner\w*|sidebar\w*|side|widget\w*|nav|navbar|navigation|menu\w*|breadcrumbs?|footer|masthead|topbar|cookie\w*|consent|notice\w*|alert|popup|modal|overlay|newsletter|subscribe|signup|login|share|sharing|social|related|recommend\w*|comments?|commentlist|disqus|replies|pagination|pager|toc|hidden|skip)(?:$|[\s_-])", re.I
 )
+NOT_NOISE = ("no-", "has-", "with-", "without-")  # they speak of other elements
 HEADER = re.compile(r"(?:^|[\s_-])(?:header|head)(?:$|[\s_-])", re.I)
 NOISE_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar".split())
 CONTENT = re.compile(r"(?:^|[\s_-])(?:article|content|post|entry|story|main|body-?text)(?:$|[\s_-])", re.I)
@@ -40,10 +41,10 @@ ATTRIBUTE = re.compile(r"([^\s=/>\"']+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s
 
 
 class Node:
-    __slots__ = ("tag", "parent", "items", "noise", "named", "chars", "tags", "link_chars", "link_tags", "density", "total")
+    __slots__ = ("tag", "parent", "items", "noise", "head", "named", "chars", "tags", "link_chars", "link_tags", "density", "total")
 
     def __init__(self, tag: str, parent: Node | None):
-        self.tag, self.parent, self.items, self.noise, self.named = tag, parent, [], False, False
+        self.tag, self.parent, self.items, self.noise, self.head, self.named = tag, parent, [], False, tag == "header", False
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
 
@@ -123,7 +124,9 @@ def _attributes(node: Node, text: str) -> None:
         elif name == "hidden" or name == "aria-hidden" and "true" in (a, b, c) or name == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", a or b or c):
             node.noise = True
     if words and node.tag not in ("article", "main", "body"):
-        node.noise = node.noise or bool(NOISE.search(words)) or bool(HEADER.search(words)) and node.tag in ("div", "section", "header")
+        names = [x for x in words.split() if not x.lower().startswith(NOT_NOISE)]
+        node.noise = node.noise or any(NOISE.search(x) for x in names)
+        node.head = node.head or node.tag in ("div", "section") and any(HEADER.search(x) for x in names)
     node.noise = node.noise or role in NOISE_ROLES
     node.named = role == "main" or bool(words and CONTENT.search(words))
 
@@ -133,7 +136,7 @@ def _measure(root: Node) -> list[Node]:
     order, todo = [], [(root, False, False)]
     while todo:
         node, link, inside = todo.pop()
-        if node.tag == "header" and not inside:
+        if node.head and not inside:  # an article's own header holds its title
             node.noise = True
         if node.noise:
             continue

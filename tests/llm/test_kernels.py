@@ -143,6 +143,8 @@ def test_main_text():
     body = "<p>" + "word " * 60 + "</p>"
     page = f"<body><div><ul><li><a href=a>one</a><li><a href=b>two</a></ul></div><div id=x>{body * 3}</div></body>"
     assert html_text.main_text(page) == " ".join(["word"] * 180)
+    page = "<body class='has-sidebar'><div class='page-header'>Site</div><div class='content no-sidebar'><article><div class='entry-header'><h1>T</h1></div><p>text</article></div><div class='cookie-notice'>c</div></body>"
+    assert html_text.main_text(page) == "T text"
     assert html_text.main_text("<p>" * 3000 + "deep") == "deep" and html_text.main_text("<div>" * 5000 + "deep").endswith("deep")
 
 
