@@ -122,21 +122,23 @@ class _Leaders:
 
 
 def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(leader, doc_id) of posting lists; rows come sorted by key and doc_id."""
+    """(doc_id, leaders) of postings; rows come sorted by key and doc_id. At most one row a
+    posting, with the leaders that this task has not yet named for the document."""
     key, leaders, seen = None, _Leaders(), set()
     for batch in batches:
-        out: list[tuple[int, int]] = []
+        docs, lists = [], []
         signatures = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint32).reshape(batch.num_rows, COORDINATES)
         for i, (k, doc) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
             if k != key:
                 key, leaders = k, _Leaders()
-            for leader in leaders.meet(doc, signatures[i]):
-                if (leader, doc) not in seen:
-                    seen.add((leader, doc))
-                    out.append((leader, doc))
-        if len(seen) > 1 << 18:  # only spares repeats; the later distinct() is what counts
+            fresh = [x for x in leaders.meet(doc, signatures[i]) if (x, doc) not in seen]
+            if fresh:
+                seen.update((x, doc) for x in fresh)
+                docs.append(doc)
+                lists.append(fresh)
+        if len(seen) > 1 << 18:  # only spares repeats, which the documents' lists drop later
             seen.clear()
-        yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in out], pa.int64()), pa.array([b for _, b in out], pa.int64())], names=["leader", "doc_id"])
+        yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(lists, pa.list_(pa.int64()))], names=["doc_id", "leaders"])
 
 
 def _ship(k: int):
@@ -308,8 +310,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     spare = F.size("keys") - (MATCHES - 1)  # values that occur once fill the front of the prefix
     prefix = shared.where(spare > 0).select("doc_id", F.explode(F.slice("keys", 1, spare)).alias("x")).select("doc_id", "x.key")
     lists = prefix.join(heads, "doc_id").select("key", "doc_id", "signature").repartition("key").sortWithinPartitions("key", "doc_id")
-    families = lists.mapInArrow(_merge, "leader long, doc_id long").distinct()
-    families = materialise(families.groupBy("doc_id").agg(F.collect_list("leader").alias("leaders")), "families")
+    families = lists.mapInArrow(_merge, "doc_id long, leaders array<long>")
+    families = materialise(families.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("leaders"))).alias("leaders")), "families")
     sets = texts.hint("merge").join(families, "doc_id").select("doc_id", "text", "leaders").mapInArrow(_ship(k), "leader long, doc_id long, shingles binary")
     links = sets.repartition("leader").sortWithinPartitions("leader", "doc_id").mapInArrow(_confirm(percent), "a long, b long")
     labels = components(links.where("a <> b"))
