@@ -3,8 +3,8 @@
 Every text gets a set of word shingles and a MinHash signature. Equal sets collapse to
 their smallest document. The rest are posted under each (coordinate, value) pair of their
 signature, for the first ``POSTED`` of its ``COORDINATES``. A pair of documents can only
-reach ``MATCHES`` equal posted coordinates if it shares one of the
-``POSTED - MATCHES + 1`` rarest values of either, so values are counted, values that occur once are skipped, and each document keeps
+reach ``matches`` equal posted coordinates (see ``bounds``) if it shares one of the
+``POSTED - matches + 1`` rarest values of either, so values are counted, values that occur once are skipped, and each document keeps
 only that prefix of rarest values; a document with too few shared values is skipped as a
 whole. Each posting list is merged once, in order: a document joins the first leader that
 its full signature matches well, or becomes a leader itself, and visits earlier leaders
@@ -23,6 +23,7 @@ further. Confirmed links go to connected components by minimum labels.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from math import comb
 
 import numpy as np
 import pyarrow as pa
@@ -33,13 +34,28 @@ from . import textkernel as tk
 from .stage import materialise
 
 SHINGLE, PERCENT = 5, 85
-COORDINATES, POSTED, MATCHES = 64, 32, 16
-JOIN_LEADER, VISIT_LEADER = 48, 34
+COORDINATES, POSTED, JOIN_LEADER = 64, 32, 48
+MISS_POSTING, MISS_VISIT = 6e-7, 0.05  # chances, for a pair just at the threshold, that one bound passes it over
 _RNG = np.random.default_rng(20_240_602)
 _A = _RNG.integers(1, 1 << 63, COORDINATES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _B = _RNG.integers(0, 1 << 63, COORDINATES, dtype=np.uint64)
 
 
+def bounds(percent: int) -> tuple[int, int]:
+    """(matches, visit): equal posted coordinates that a pair at the threshold has but for
+    ``MISS_POSTING``, and equal coordinates with a leader from which a document visits it. A
+    document that joined the leader differs from it in ``COORDINATES - JOIN_LEADER`` at most,
+    and one linked to that document in ``visit`` fewer but for ``MISS_VISIT`` a posting list."""
+
+    def under(n: int, p: float, m: int) -> float:
+        return sum(comb(n, i) * p**i * (1 - p) ** (n - i) for i in range(m))
+
+    p = percent / 100
+    matches = max([m for m in range(1, POSTED + 1) if under(POSTED, p, m) <= MISS_POSTING], default=1)
+    visit = max([v for v in range(1, JOIN_LEADER + 1) if under(COORDINATES, p, COORDINATES - JOIN_LEADER + v) <= MISS_VISIT], default=1)
+    return matches, visit
+
+
 def _shingles(part: tk.Slice, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Distinct shingle hashes of a slice grouped by row, their rows, and the groups' starts
     (one more at the end)."""
@@ -104,7 +120,8 @@ def _post(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 class _Leaders:
     """Leaders of one posting list, met in order."""
 
-    def __init__(self) -> None:
+    def __init__(self, visit: int) -> None:
+        self.visit = visit
         self.ids: list[int] = []
         self.signatures = np.zeros((8, COORDINATES), np.uint32)
 
@@ -118,27 +135,31 @@ class _Leaders:
                 self.signatures = np.concatenate([self.signatures, np.zeros_like(self.signatures)])
             self.signatures[n] = signature
             self.ids.append(doc)
-        return [self.ids[i] for i in np.flatnonzero(match[:own] >= VISIT_LEADER)] + [self.ids[own]]
+        return [self.ids[i] for i in np.flatnonzero(match[:own] >= self.visit)] + [self.ids[own]]
 
 
-def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _merge(visit: int):
     """(doc_id, leaders) of postings; rows come sorted by key and doc_id. At most one row a
     posting, with the leaders that this task has not yet named for the document."""
-    key, leaders, seen = None, _Leaders(), set()
-    for batch in batches:
-        docs, lists = [], []
-        signatures = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint32).reshape(batch.num_rows, COORDINATES)
-        for i, (k, doc) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
-            if k != key:
-                key, leaders = k, _Leaders()
-            fresh = [x for x in leaders.meet(doc, signatures[i]) if (x, doc) not in seen]
-            if fresh:
-                seen.update((x, doc) for x in fresh)
-                docs.append(doc)
-                lists.append(fresh)
-        if len(seen) > 1 << 18:  # only spares repeats, which the documents' lists drop later
-            seen.clear()
-        yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(lists, pa.list_(pa.int64()))], names=["doc_id", "leaders"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, leaders, seen = None, _Leaders(visit), set()
+        for batch in batches:
+            docs, lists = [], []
+            signatures = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint32).reshape(batch.num_rows, COORDINATES)
+            for i, (k, doc) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
+                if k != key:
+                    key, leaders = k, _Leaders(visit)
+                fresh = [x for x in leaders.meet(doc, signatures[i]) if (x, doc) not in seen]
+                if fresh:
+                    seen.update((x, doc) for x in fresh)
+                    docs.append(doc)
+                    lists.append(fresh)
+            if len(seen) > 1 << 18:  # only spares repeats, which the documents' lists drop later
+                seen.clear()
+            yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(lists, pa.list_(pa.int64()))], names=["doc_id", "leaders"])
+
+    return run
 
 
 def _ship(k: int):
@@ -298,6 +319,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     a doc_id give one row each and count as that one document; an empty table gives an empty result;
     other columns are ignored, whatever their names.
     """
+    matches, visit = bounds(percent)
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     signed = materialise(texts.mapInArrow(_sign(k), "doc_id long, n_shingles long, d1 long, d2 long, signature binary"), "signatures")
     full = signed.where("n_shingles > 0")
@@ -307,10 +329,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     posted = heads.select("doc_id", "signature").mapInArrow(_post, "key long, doc_id long")
     met = posted.groupBy("key").count().where("count > 1")
     shared = posted.join(met, "key").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("count", "key"))).alias("keys"))
-    spare = F.size("keys") - (MATCHES - 1)  # values that occur once fill the front of the prefix
+    spare = F.size("keys") - (matches - 1)  # values that occur once fill the front of the prefix
     prefix = shared.where(spare > 0).select("doc_id", F.explode(F.slice("keys", 1, spare)).alias("x")).select("doc_id", "x.key")
     lists = prefix.join(heads, "doc_id").select("key", "doc_id", "signature").repartition("key").sortWithinPartitions("key", "doc_id")
-    families = lists.mapInArrow(_merge, "doc_id long, leaders array<long>")
+    families = lists.mapInArrow(_merge(visit), "doc_id long, leaders array<long>")
     families = materialise(families.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("leaders"))).alias("leaders")), "families")
     sets = texts.hint("merge").join(families, "doc_id").select("doc_id", "text", "leaders").mapInArrow(_ship(k), "leader long, doc_id long, shingles binary")
     links = sets.repartition("leader").sortWithinPartitions("leader", "doc_id").mapInArrow(_confirm(percent), "a long, b long")
@@ -320,7 +342,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return out.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
 
 
-def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
     """The rows of ``docs`` that are the first of their group, with all their columns."""
-    kept = near_duplicates(docs, id_col, text_col).where("kept").select(F.col("doc_id").alias("__kept")).distinct()
+    kept = near_duplicates(docs, id_col, text_col, percent=percent).where("kept").select(F.col("doc_id").alias("__kept")).distinct()
     return docs.join(kept, F.col(id_col).cast("long") == F.col("__kept"), "left_semi")

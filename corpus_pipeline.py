@@ -14,13 +14,16 @@ from pyspark.sql import functions as F
 from comove.llm import decontaminate, mixing, near_dedup, pii, quality
 from comove.llm.stage import materialise, read
 
+#: Two documents are near duplicates in the pipeline from this Jaccard similarity (in hundredths); op6 has its own.
+NEAR_PERCENT = 80
+
 
 def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return quality.keep_good(docs, read(spark, sf_dir, "labels"))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return near_dedup.keep_first(docs)
+    return near_dedup.keep_first(docs, percent=NEAR_PERCENT)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

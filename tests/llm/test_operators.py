@@ -194,6 +194,24 @@ def test_near_duplicates(docs, rows, none):
     assert near_dedup.near_duplicates(none).count() == 0
 
 
+def test_pipeline_takes_near_copies_from_four_fifths(spark):
+    pipeline = pytest.importorskip("corpus_pipeline")
+    assert near_dedup.bounds(85) == (16, 34)  # as op6 has always had them
+    rng = random.Random(8)
+    rows, apart = [], []
+    for i in range(200):  # n words and the same with the last ones changed: Jaccard (n - 4 - cut) / (n - 4 + cut)
+        n = rng.randrange(60, 140)
+        cut = (n - 4) * 15 // 100 - rng.randrange(5)
+        w = [f"w{rng.randrange(10**9)}" for _ in range(n)]
+        rows += [(2 * i, " ".join(w)), (2 * i + 1, " ".join([*w[: n - cut], *(f"v{rng.randrange(10**9)}" for _ in range(cut))]))]
+        apart.append((n - 4 - cut) / (n - 4 + cut))
+    linked = {t: sum(x >= t for x in apart) for t in (0.8, 0.85)}
+    assert linked[0.8] > linked[0.85] + 50 and 200 > linked[0.8] + 50
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    for kept, at in ((pipeline.near_duplicates(spark, docs, ""), 0.8), (near_dedup.keep_first(docs), 0.85)):
+        assert {r["doc_id"] for r in kept.collect()} == {2 * i for i in range(200)} | {2 * i + 1 for i in range(200) if apart[i] < at}
+
+
 def test_components_of_a_long_path(spark):
     links = spark.createDataFrame([(i + 1, i) for i in range(70)] + [(200, 100)], "a long, b long")
     assert {r["node"]: r["label"] for r in near_dedup.components(links).collect()} == {**{i: 0 for i in range(71)}, 100: 100, 200: 100}
