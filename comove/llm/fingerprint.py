@@ -3,11 +3,13 @@
 Every window of ``WINDOW`` bytes has an entropy, taken over 16 byte classes. A first pass counts
 how often each entropy level occurs in the whole corpus; rare levels rank first, and
 windows of almost no variety never count. A window that stays the leftmost best-ranked one
-while a frame of ``FRAME`` windows slides ``POPULAR`` times or more is a feature. Feature
-hashes go, in text order, into a chain of Bloom filters of ``BITS`` bits and at most
+while a frame of ``FRAME`` windows slides ``POPULAR`` times or more is a feature. A text
+without such a window (below ``WINDOW`` bytes, or of hardly any variety) has its distinct
+windows of ``SHORT`` bytes as features, or its whole if it is shorter. Feature hashes go, in text order, into a chain of Bloom filters of ``BITS`` bits and at most
 ``FILL`` features each. Two digests are compared filter by filter: the overlap of set bits
 above what chance gives, over the most that is possible, averaged over the shorter chain's
-best matches.
+best matches. Where only one of two texts has features of the first kind, both are compared by
+their short windows.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ from pyspark.sql import functions as F
 
 from . import textkernel as tk
 
-WINDOW, FRAME, POPULAR = 48, 64, 16
+WINDOW, FRAME, POPULAR, SHORT = 48, 64, 16, 5
 BITS, FILL, HASHES = 2048, 160, 5
 LEVELS = 512
 CHANCE = 0.1  # share of the way from chance overlap to full overlap that counts as none
@@ -121,10 +123,19 @@ def _leftmost(values: np.ndarray, width: int) -> np.ndarray:
     return at
 
 
-def digests(data: np.ndarray, off: np.ndarray, rank: np.ndarray) -> list[np.ndarray]:
-    """Chain of Bloom filters (filters by bytes) of each row."""
-    hashes, owner = features(data, off, rank)
-    rows = len(off) - 1
+def short_features(data: np.ndarray) -> np.ndarray:
+    """Hashes of the distinct windows of ``SHORT`` bytes of one text, in text order; a shorter
+    text is one window, an empty one has none."""
+    if not len(data):
+        return np.zeros(0, np.uint64)
+    width = min(SHORT, len(data))
+    at = np.arange(len(data) - width + 1)
+    hashes = tk.Sums(tk._BYTE_CODE[data], tk._WORD_BASE).of(at, at + width)
+    return hashes[np.sort(np.unique(hashes, return_index=True)[1])]
+
+
+def _chains(hashes: np.ndarray, owner: np.ndarray, rows: int) -> list[np.ndarray]:
+    """Chain of Bloom filters (filters by bytes) of each row; ``owner`` ascends."""
     many = np.bincount(owner, minlength=rows)
     place = np.arange(len(owner)) - np.repeat(np.cumsum(many) - many, many)
     chain = (many + FILL - 1) // FILL
@@ -137,6 +148,27 @@ def digests(data: np.ndarray, off: np.ndarray, rank: np.ndarray) -> list[np.ndar
     return [packed[a:b] for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
 
 
+def short_digest(data: np.ndarray) -> np.ndarray:
+    hashes = short_features(data)
+    return _chains(hashes, np.zeros(len(hashes), np.int64), 1)[0]
+
+
+def kinds_and_digests(data: np.ndarray, off: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Which rows have features by rank, and the chain of each row."""
+    hashes, owner = features(data, off, rank)
+    rows = len(off) - 1
+    ranked = np.bincount(owner, minlength=rows) > 0
+    chains = _chains(hashes, owner, rows)
+    for i in np.flatnonzero(~ranked).tolist():
+        chains[i] = short_digest(data[off[i] : off[i + 1]])
+    return ranked, chains
+
+
+def digests(data: np.ndarray, off: np.ndarray, rank: np.ndarray) -> list[np.ndarray]:
+    """Chain of Bloom filters (filters by bytes) of each row."""
+    return kinds_and_digests(data, off, rank)[1]
+
+
 def likeness(a: np.ndarray, b: np.ndarray) -> float:
     """Normalised bit overlap of two chains, 0 to 1; 1 for two empty chains."""
     if len(a) > len(b):
@@ -156,13 +188,20 @@ def likeness(a: np.ndarray, b: np.ndarray) -> float:
     return float(np.mean(best))
 
 
+def near(a: tuple[bool, np.ndarray], b: tuple[bool, np.ndarray], left: str, right: str) -> float:
+    """Likeness of two texts by their (kind, chain): by short windows if the kinds differ."""
+    if a[0] == b[0]:
+        return likeness(a[1], b[1])
+    return likeness(*(short_digest(np.frombuffer(t.encode(), np.uint8)) for t in (left, right)))
+
+
 def _text(chain: np.ndarray) -> str:
     return f"{len(chain)}:{chain.tobytes().hex()}"
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rank: np.ndarray | None = None) -> DataFrame:
-    """One row per document: doc_id, n_chars, fingerprint. Null texts count as empty; a text
-    without features has the empty chain ``0:``."""
+    """One row per document: doc_id, n_chars, fingerprint. Null texts count as empty; only
+    they have the empty chain ``0:``."""
     rank = rarity(docs, text_col) if rank is None else rank
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -217,8 +256,8 @@ def compare_edited(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
     The edited text replaces the last half of the code points by as many first ones (or all)
     of the next document by descending doc_id; after the last comes the first. Defined
-    cases: null texts are empty; two chains without features are alike (1), one without and
-    one with features are not (0); rows of equal doc_id follow each other by text; a single
+    cases: null texts are empty; two empty texts are alike (1), an empty and another one are
+    not (0); a text with ranked windows and one without are compared by short windows; rows of equal doc_id follow each other by text; a single
     row is its own next; an empty table gives an empty result; null doc_ids come last.
     """
     rank = rarity(docs, text_col)
@@ -238,18 +277,18 @@ def compare_edited(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                     hi += 1
                 mine, after = own[lo:hi], following[lo:hi]
                 edited = [t[: len(t) - len(t) // 2] + u[: len(t) // 2] for t, u in zip(mine, after, strict=True)]
-                chains = [digests(*tk.buffers(pa.array(x, pa.string())), rank) for x in (mine, edited)]
-                tail = digests(*tk.buffers(pa.array(after[-1:], pa.string())), rank)
-                beyond = chains[0][1:] + tail if after[:-1] == mine[1:] else digests(*tk.buffers(pa.array(after, pa.string())), rank)
+                made_of = lambda x: list(zip(*kinds_and_digests(*tk.buffers(pa.array(x, pa.string())), rank), strict=True))
+                chains = [made_of(x) for x in (mine, edited)]
+                beyond = chains[0][1:] + made_of(after[-1:]) if after[:-1] == mine[1:] else made_of(after)
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array(rows[lo:hi], pa.int64()),
                         pa.array([len(t) for t in mine], pa.int64()),
                         pa.array([hashlib.sha256(t.encode()).hexdigest() for t in edited]),
-                        pa.array([_text(c) for c in chains[0]]),
-                        pa.array([_text(c) for c in chains[1]]),
-                        pa.array([likeness(a, b) for a, b in zip(*chains, strict=True)]),
-                        pa.array([likeness(a, b) for a, b in zip(chains[0], beyond, strict=True)]),
+                        pa.array([_text(c) for _, c in chains[0]]),
+                        pa.array([_text(c) for _, c in chains[1]]),
+                        pa.array([near(*x) for x in zip(*chains, mine, edited, strict=True)]),
+                        pa.array([near(*x) for x in zip(chains[0], beyond, mine, after, strict=True)]),
                     ],
                     names=["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"],
                 )

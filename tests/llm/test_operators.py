@@ -283,6 +283,20 @@ def test_fingerprints(docs, rows, none):
     assert fingerprint.compare_edited(none).count() == 0
 
 
+def test_fingerprints_of_texts_without_ranked_windows(spark):
+    texts = ["one short text of few words", "quite another 12345", "one short text of few lines", "x", "y", "", "ab" * 3000, "z" * 3000, "ä" * 20 + "😀" * 20]
+    texts += ["one short text of few words and then a longer tail that goes on past one window of bytes"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = by_id(fingerprint.compare_edited(docs))
+    prints = [got[i]["fingerprint"] for i in range(len(texts))]
+    assert len(set(prints)) == len(texts) and [i for i, p in enumerate(prints) if p == "0:"] == [5]
+    assert {r["doc_id"]: r["fingerprint"] for r in fingerprint.fingerprints(docs).collect()} == dict(enumerate(prints))
+    assert got[1]["near_next"] < 0.2 and got[4]["near_next"] == 0 and got[6]["near_next"] == 0
+    assert 0 < got[2]["near_edited"] < 1
+    pair = by_id(fingerprint.compare_edited(docs.where("doc_id in (0, 9)")))
+    assert pair[9]["near_next"] > 0.5 and pair[0]["near_next"] > 0.5  # one holds the other
+
+
 def test_quality(spark, none):
     rng = random.Random(6)
     good = lambda: " ".join(rng.choices([f"plain{i}" for i in range(50)], k=40))
