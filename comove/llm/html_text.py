@@ -1,12 +1,14 @@
 """Main text of web pages by composite text density.
 
-A page is parsed into a DOM with the implied end tags that matter for text. Subtrees that
-are never article text (by tag, role or class words) are cut off. Every remaining node gets
-its characters per tag, lowered by the share of characters and tags inside links; a node's
-density sum adds up its children's densities. The node of the largest sum is the heart of
-the article. The least density on its path to the body is the threshold that a neighbour on
-that path must reach to be text as well; an enclosing article or main element is taken as a
-whole.
+A page is parsed into a DOM with the implied end tags that matter for text. Every node gets
+its characters per tag, lowered by the share of characters and tags inside links, and a
+density sum: the densities of its block children and of its own run of text. The node of
+the largest sum is the heart of the article, and the least density on its path to the body
+is the threshold that other blocks must reach to be text as well. Tags, roles and class
+words are priors: each boilerplate element divides the densities below it by ``BOILER``,
+unless it frames the page (a form or a layout box around nearly all text, or around the
+page's main element or first heading), and no element that holds the heart is ever cut. An article or main element around the heart marks how far the
+article reaches; without one, densities alone decide.
 """
 
 from __future__ import annotations
@@ -24,7 +26,10 @@ from pyspark.sql import functions as F
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
-NEVER = frozenset("script style noscript template head title nav footer aside form button select option textarea input iframe object embed svg math canvas audio video dialog menu".split())
+NEVER = frozenset("script style noscript template head title button select option datalist textarea input iframe object embed svg math canvas audio video".split())
+BOILERPLATE = frozenset("nav footer aside form dialog menu".split())
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+PLAIN = HEADINGS | frozenset("p blockquote pre".split())
 CLOSES_P = frozenset("address article aside blockquote details dialog div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 ENDED_BY = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",), "tbody": ("thead", "tbody", "tr", "td", "th"), "tfoot": ("thead", "tbody", "tr", "td", "th")}
 SCOPE = frozenset("table td th ul ol dl div article section main body html aside nav form blockquote".split())
@@ -40,13 +45,23 @@ TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*(?:>|$
 ATTRIBUTE = re.compile(r"([^\s=/>\"']+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?")
 
 
+BOILER = 1000.0  # what a boilerplate element divides the densities below it by
+LINK_LIST = 3  # so many links, with LINK_SHARE of a block's characters, make it a menu
+LINK_SHARE, WHOLE_PAGE, ONE_CHILD = 0.6, 0.95, 0.5
+FRAME = 0.9  # a form or class-named box with so much of the page's text frames the page
+
+
 class Node:
-    __slots__ = ("tag", "parent", "items", "noise", "head", "named", "chars", "tags", "link_chars", "link_tags", "density", "total")
+    __slots__ = ("tag", "parent", "items", "never", "noise", "head", "named", "chars", "tags", "link_chars", "link_tags", "own_chars", "plain", "marks", "prior", "density", "total")
 
     def __init__(self, tag: str, parent: Node | None):
-        self.tag, self.parent, self.items, self.noise, self.head, self.named = tag, parent, [], False, tag == "header", False
-        self.chars = self.tags = self.link_chars = self.link_tags = 0
-        self.density = self.total = 0.0
+        self.tag, self.parent, self.items = tag, parent, []
+        self.never, self.noise, self.head, self.named = tag in NEVER, tag in BOILERPLATE, tag == "header", False
+        self.chars = self.tags = self.link_chars = self.link_tags = self.own_chars = self.plain = self.marks = 0
+        self.prior, self.density, self.total = 1.0, 0.0, 0.0
+
+    def blocks(self) -> list[Node]:
+        return [x for x in self.items if not isinstance(x, str) and not x.never and x.tag not in INLINE]
 
 
 def parse(page: str) -> Node:
@@ -74,8 +89,6 @@ def parse(page: str) -> Node:
             node = Node(tag, stack[-1])
             if token[3]:
                 _attributes(node, token[3])
-            if tag in NEVER:
-                node.noise = True
             stack[-1].items.append(node)
             if tag in VOID or token[3].endswith("/") and tag not in RAW and tag not in CLOSES_P:
                 continue
@@ -117,7 +130,7 @@ def _attributes(node: Node, text: str) -> None:
     words, role = "", ""
     for name, a, b, c in ATTRIBUTE.findall(text):
         name = name.lower()
-        if name in ("class", "id"):
+        if name == "class" or name == "id" and node.tag not in HEADINGS:  # a heading's id is an anchor
             words += " " + (a or b or c)
         elif name == "role":
             role = (a or b or c).lower()
@@ -131,89 +144,163 @@ def _attributes(node: Node, text: str) -> None:
     node.named = role == "main" or bool(words and CONTENT.search(words))
 
 
-def _measure(root: Node) -> list[Node]:
-    """Counts and densities of all nodes that may hold text, children before parents."""
+def _composite(c: int, t: int, lc: int, lt: int, body_share: float) -> float:
+    """Characters per tag, adjusted for ``lc`` characters and ``lt`` tags inside links."""
+    if not c:
+        return 0.0
+    if not lc:
+        return c / max(1, t) * (1.0 + math.log(c))
+    base = math.log(c / max(1, c - lc) * lc + body_share * c + math.e)
+    return c / max(1, t) * math.log(max(1.0, c / lc * max(1, t) / max(1, lt))) / max(1.0, math.log(max(math.e, base)))
+
+
+def measure(root: Node) -> list[Node]:
+    """Counts, densities and density sums of all nodes, children before parents.
+
+    ``chars`` and ``tags`` count what lies below a node, ``link_chars`` and ``link_tags``
+    the part inside links; ``density`` and ``total`` carry the node's prior."""
     order, todo = [], [(root, False, False)]
     while todo:
         node, link, inside = todo.pop()
+        if node.never:
+            continue
         if node.head and not inside:  # an article's own header holds its title
             node.noise = True
-        if node.noise:
-            continue
         order.append(node)
         link = link or node.tag == "a"
         inside = inside or node.tag in ("article", "main")
         for item in node.items:
             if isinstance(item, str):
                 n = len(item) - item.count(" ") - item.count("\n")
-                node.chars += n
+                node.own_chars += n
                 if link:
                     node.link_chars += n
             else:
                 todo.append((item, link, inside))
-    order.reverse()
-    for node in order:
+    for node in reversed(order):
+        node.chars += node.own_chars
         for child in node.items:
-            if not isinstance(child, str) and not child.noise:
+            if not isinstance(child, str) and not child.never:
                 node.chars += child.chars
                 node.tags += child.tags + 1
                 node.link_chars += child.link_chars
                 node.link_tags += child.link_tags + (child.tag == "a")
-    whole = root
-    body_share = whole.link_chars / max(1, whole.chars)
+                node.plain += child.plain + (child.tag in PLAIN)
+                node.marks += child.marks + (child.tag in ("main", "h1"))
+    for node in order:
+        before = node.parent.prior if node.parent is not None else 1.0
+        frame = before == 1.0 and node.noise and _can_frame(node) and node.plain > 1 and (node.marks > 0 or node.chars >= FRAME * root.chars)
+        node.prior = max(1e-30, before / BOILER) if node.noise and not frame else before
+    order.reverse()
+    body_share = root.link_chars / max(1, root.chars)
     for node in order:
-        c, t, lc, lt = node.chars, max(1, node.tags), max(1, node.link_chars), max(1, node.link_tags)
-        if c:
-            base = math.log(c / max(1, c - node.link_chars) * node.link_chars + body_share * c + math.e)
-            node.density = c / t * max(0.0, math.log(max(1.0, c / lc * t / lt)) / max(1.0, math.log(max(math.e, base))) if node.link_chars else 1.0 + math.log(c))
+        node.density = node.prior * _composite(node.chars, node.tags, node.link_chars, node.link_tags, body_share)
     for node in order:
-        node.total = sum(child.density for child in node.items if not isinstance(child, str) and not child.noise and child.tag not in INLINE)
+        run = [x for x in node.items if not isinstance(x, str) and not x.never and x.tag in INLINE]
+        own = (node.own_chars + sum(x.chars for x in run), sum(x.tags + 1 for x in run), sum(x.link_chars for x in run), sum(x.link_tags + (x.tag == "a") for x in run))
+        node.total = sum(child.density for child in node.blocks()) + node.prior * _composite(*own, body_share)
     return order
 
 
-def _collect(node: Node, out: list[str], skip: dict[int, bool]) -> None:
-    """Text of a subtree in page order, with breaks around block elements."""
-    todo: list = [node]
+def _can_frame(node: Node) -> bool:
+    return node.tag not in ("nav", "footer", "menu", "aside", "header") and not node.head
+
+
+def _menu(node: Node) -> bool:
+    return node.link_tags >= LINK_LIST and node.link_chars >= LINK_SHARE * node.chars
+
+
+def _path_threshold(root: Node, heart: Node, path: list[Node]) -> float:
+    """The least density on the path from the heart to the body, of what is left of each
+    node without the menus and boilerplate beside the path (they would lower the body's so
+    far that any line reached it). A prior around the heart counts for all alike."""
+    least, gone, below = math.inf, [0, 0, 0, 0], None
+    for node in path:
+        for child in node.items:
+            if not isinstance(child, str) and not child.never and child is not below and (child.prior < heart.prior or child.tag not in INLINE and _menu(child)):
+                gone = [gone[0] + child.chars, gone[1] + child.tags + 1, gone[2] + child.link_chars, gone[3] + child.link_tags]
+        left = (node.chars - gone[0], node.tags - gone[1], node.link_chars - gone[2], node.link_tags - gone[3])
+        if left[0] > 0:
+            least = min(least, heart.prior * _composite(*left, root.link_chars / max(1, root.chars)))
+        below = node
+    return 0.0 if least == math.inf else least
+
+
+def choose(root: Node) -> tuple[Node, set[int]]:
+    """The subtree that holds the article, and the ids of blocks in it that are not text."""
+    order = measure(root)
+    inner = [n for n in order if n.tag not in INLINE]
+    heart = max(reversed(inner), key=lambda n: n.total)
+    page = heart.chars >= WHOLE_PAGE * root.chars
+    while page and heart.tag not in ("article", "main") and not heart.named:
+        best = max(heart.blocks(), key=lambda n: n.density, default=None)
+        if best is None or best.density <= ONE_CHILD * heart.total or best.tag in PLAIN:
+            break
+        heart, page = best, best.chars >= WHOLE_PAGE * root.chars  # the page's sum is one block's
+    path = [heart]
+    while path[-1].parent is not None:
+        path.append(path[-1].parent)
+    threshold = _path_threshold(root, heart, path)
+    top = next((n for n in path if n.tag == "article"), None) or next((n for n in path if n.tag == "main"), None)
+    named = next((n for n in path if n.named), None) if top is None else top
+    on_path = {id(n) for n in path}
+    cut: set[int] = set()
+    if heart.prior < 1 and (heart.plain < 2 or not all(_can_frame(n) for n in path)):
+        return Node("body", None), cut  # nothing but boilerplate
+
+    def judge(child: Node, strict: bool) -> bool:
+        """Whether a block off the path is text: ``strict`` asks plain blocks for the
+        threshold too, otherwise only boilerplate and menus must reach it."""
+        if child.density >= threshold:
+            return True
+        if child.prior < heart.prior or _menu(child):
+            return False
+        return not strict or child.tag in PLAIN
+
+    outside = False
+    for node in path if top is None else path[: path.index(top) + 1]:
+        strict = outside or node is heart and page and named is None
+        for child in node.items:
+            if not isinstance(child, str) and id(child) not in on_path and not child.never and (child.tag not in INLINE or child.noise) and not judge(child, strict):
+                cut.add(id(child))
+        outside = outside or named is None or node is named
+    # below the kept blocks only boilerplate and menus are judged again
+    todo = [c for n in (path if top is None else path[: path.index(top) + 1]) for c in n.items if not isinstance(c, str) and id(c) not in on_path and id(c) not in cut]
+    while todo:
+        node = todo.pop()
+        for child in node.items:
+            if isinstance(child, str) or child.never:
+                continue
+            if (child.noise or child.tag not in INLINE and _menu(child)) and not judge(child, False):
+                cut.add(id(child))
+            else:
+                todo.append(child)
+    return top or root, cut
+
+
+def _collect(top: Node, cut: set[int]) -> str:
+    """Text of a subtree in page order: white space to one space, blocks joined by one."""
+    out: list[str] = []
+    todo: list = [top]
     while todo:
         item = todo.pop()
         if isinstance(item, str):
-            out.append(item)
+            out.append(html.unescape(item) if "&" in item else item)
             continue
-        if item.noise or skip.get(id(item)):
+        if item.never or id(item) in cut:
             continue
-        block = item.tag not in INLINE
-        if block:
-            out.append("\0")
-            todo.append("\0")
+        if item.tag not in INLINE:
+            out.append(" ")
+            todo.append(" ")
         todo.extend(reversed(item.items))
+    return " ".join("".join(out).split())
 
 
 def main_text(page: str | None) -> str:
     """The article's blocks joined by one space."""
     if not page:
         return ""
-    root = parse(page.replace("\0", " "))
-    order = _measure(root)
-    heart = max(reversed(order), key=lambda n: n.total) if any(n.total for n in order) else root
-    path = [heart]
-    while path[-1].parent is not None:
-        path.append(path[-1].parent)
-    threshold = min((n.density for n in path if n.chars), default=0.0)
-    top = next((n for n in path if n.tag == "article"), None) or next((n for n in path if n.tag == "main"), None) or next((n for n in path if n.named), None)
-    skip: dict[int, bool] = {}
-    if top is None:
-        top = root
-        on_path = {id(n) for n in path}
-        for node in path[1:]:
-            for child in node.items:
-                if not isinstance(child, str) and id(child) not in on_path and child.tag not in INLINE and child.density < threshold and not re.fullmatch("h[1-6]|p|blockquote|pre", child.tag):
-                    skip[id(child)] = True
-    parts: list[str] = []
-    _collect(top, parts, skip)
-    text = "".join(parts)
-    if "&" in text:
-        text = html.unescape(text)
-    return " ".join(text.replace("\0", " ").split())
+    return _collect(*choose(parse(page)))
 
 
 def _run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
