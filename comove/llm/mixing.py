@@ -8,8 +8,10 @@ half of the node's slots, and its share of each source is a hypergeometric draw
 earlier sources left, by inversion with a fixed seed. A shard's share of a source is the
 next run of permuted block copies, so shards are disjoint and together exact.
 
-No window holds more than one block of one source, one source's blocks (a bounded number)
-or the list of sources.
+Blocks and shards are as many as the data asks for. A node of the tree is one row, split
+without a shuffle; documents meet their block by an equi-join on (source, block), so no task
+holds a source, and nothing is broadcast by hint. The list of sources is one row's array,
+and one task ranks the blocks of one source (a few thousandths of its documents).
 """
 
 from __future__ import annotations
@@ -18,10 +20,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .stage import materialise
+
 WEIGHTS = (5.0, 2.0, 1.0)
 SHARE, CAP = 1.5, 2.0
-DOCS_PER_BLOCK, MAX_BLOCKS = 4096, 65_536
-SHARDS, SEED = 16, 20_240_601
+DOCS_PER_BLOCK = 4096
+SHARD_WORDS, LEAST_SHARDS, SEED = 8_000_000, 16, 20_240_601
+SPREAD_DEPTH = 10  # tree levels after which the nodes are dealt out to many tasks
 WORD = r"[^\x20\x09-\x0D]+"
 
 
@@ -48,64 +53,136 @@ def targets(sizes: DataFrame, share: float = SHARE, cap: float = CAP, weights: t
     return stats.withColumn("target", F.least("cap", F.coalesce(level["level"] * F.col("weight"), F.col("cap")))).select("source", "source_size", "n_docs", "target")
 
 
-def _hypergeometric(good: Column, bad: Column, draws: Column, u: Column) -> Column:
-    """Good items among ``draws`` without replacement, by inversion from the mode."""
-    low, high = F.greatest(F.lit(0), draws - bad), F.least(draws, good)
-    mode = F.greatest(low, F.least(high, F.floor((draws + 1) * (good + 1) / (good + bad + 2)).cast("long")))
-
-    def up(acc: Column, k: Column) -> Column:
-        return F.array_append(acc, F.element_at(acc, -1) * ((good - k + 1) * (draws - k + 1)) / (k * (bad - draws + k)))
-
-    def down(acc: Column, k: Column) -> Column:
-        return F.array_append(acc, F.element_at(acc, -1) * ((k + 1) * (bad - draws + k + 1)) / ((good - k) * (draws - k)))
-
-    def steps(a: Column, b: Column, by: int) -> Column:
-        return F.when(a * by <= b * by, F.sequence(a, b, F.lit(by).cast("long"))).otherwise(F.array().cast("array<bigint>"))
-
-    rising = F.aggregate(steps(mode + 1, high, 1), F.array(F.lit(1.0)), up)
-    falling = F.aggregate(steps(mode - 1, low, -1), F.array(F.lit(1.0)), down)
-    masses = F.concat(F.reverse(falling), F.slice(rising, 2, F.greatest(F.size(rising) - 1, F.lit(0))))
-    goal = u * F.aggregate(masses, F.lit(0.0), lambda a, x: a + x)
-    found = F.aggregate(
-        masses,
-        F.struct(F.lit(0.0).alias("sum"), F.lit(0).cast("long").alias("k")),
-        lambda a, x: F.struct((a["sum"] + x).alias("sum"), (a["k"] + F.when(a["sum"] + x < goal, 1).otherwise(0)).cast("long").alias("k")),
-    )
-    return F.when(high <= low, low).otherwise(F.least(high, low + found["k"]))
-
-
-def shard_quotas(copies: DataFrame, shards: int = SHARDS, seed: int = SEED) -> DataFrame:
-    """(source, ends): running ends of each shard's run of a source's block copies.
-
-    ``copies`` has (source, n_copies). All nodes of one level of the tree are split in one
-    expression over the single row that lists the sources.
+def _let(name: str, value: str, use: str) -> str:
+    """SQL of ``use`` with ``name`` bound to ``value``, which is computed once."""
+    return f"element_at(transform(array({value}), {name} -> {use}), 1)"
+
+
+def _hypergeometric(good: str, bad: str, draws: str, u: str) -> str:
+    """SQL of the good items among ``draws`` without replacement, by inversion outwards from
+    the mode.
+
+    Masses are relative to the mode's and follow from their neighbour by recurrence. Beyond
+    twelve deviations they vanish in double precision and are not visited."""
+    n, none = "(v.good + v.bad + 0D)", "cast(array() as array<bigint>)"
+    low, high = "greatest(0L, v.draws - v.bad)", "least(v.draws, v.good)"
+    mode = f"greatest({low}, least({high}, cast(floor((v.draws + 1D) * (v.good + 1D) / ({n} + 2D)) as bigint)))"
+    reach = f"cast(ceil(12 * sqrt(v.draws * 1D * v.good * v.bad * ({n} - v.draws) / greatest(1D, {n} * {n} * ({n} - 1D)))) as bigint) + 30"
+    placed = f"named_struct('good', v.good, 'rest', v.bad - v.draws, 'draws', v.draws, 'u', v.u, 'low', {low}, 'high', {high}, 'mode', {mode}, 'reach', {reach})"
+    rising = f"if(m.mode < m.high, sequence(m.mode + 1, least(m.high, m.mode + m.reach)), {none})"
+    falling = f"if(m.mode > m.low, sequence(m.mode - 1, greatest(m.low, m.mode - m.reach)), {none})"
+    up = "a.p * (m.good - k + 1D) * (m.draws - k + 1D) / (k * 1D * (m.rest + k))"
+    down = "if(k = m.mode - 1, 1D, a.p) * (k + 1D) * (m.rest + k + 1D) / ((m.good - k) * 1D * (m.draws - k))"
+    mass = f"if(k > m.mode, {up}, {down})"
+    total = "aggregate(o, named_struct('p', 1D, 'sum', 1D), (a, k) -> " + _let("p", mass, "named_struct('p', p, 'sum', a.sum + p)") + ").sum"
+    step = "named_struct('p', p, 'sum', a.sum + p, 'k', if(a.k is null and a.sum + p > goal, k, a.k))"
+    search = "coalesce(aggregate(o, named_struct('p', 1D, 'sum', 1D, 'k', if(goal < 1D, m.mode, null)), (a, k) -> " + _let("p", mass, step) + ").k, m.mode)"
+    drawn = _let("o", f"concat({rising}, {falling})", _let("goal", f"m.u * {total}", search))
+    own = f"named_struct('good', {good}, 'bad', {bad}, 'draws', {draws}, 'u', {u})"
+    return _let("m", _let("v", own, placed), f"if(m.high <= m.low, m.low, {drawn})")
+
+
+def shard_ends(copies: DataFrame, shards: int, seed: int = SEED) -> DataFrame:
+    """(source, shard, end): running ends of each shard's run of a source's block copies.
+
+    ``copies`` has (source, n_copies) without null sources. A row is a node of the tree with
+    its copies of every source; each level turns it into its two children.
     """
     if shards & (shards - 1):
         raise ValueError("shards must be a power of two")
-    row = copies.agg(F.array_sort(F.collect_list(F.struct(F.coalesce("source", F.lit("")).alias("s"), F.col("source").isNull().alias("none"), F.col("n_copies").cast("long").alias("n")))).alias("list"))
-    row = row.withColumn("nodes", F.array(F.transform("list", lambda x: x["n"])))
+    row = copies.agg(F.array_sort(F.collect_list(F.struct("source", F.col("n_copies").cast("long").alias("n")))).alias("list"))
+    row = row.select(F.lit(0).cast("long").alias("node"), F.transform("list", lambda x: x["source"]).alias("names"), F.transform("list", lambda x: x["n"]).alias("counts"))
 
-    def left_share(node: Column, at: Column, depth: int) -> Column:
-        total = F.aggregate(node, F.lit(0).cast("long"), lambda a, x: a + x)
+    def left_share(depth: int) -> Column:
+        u = f"(pmod(xxhash64({seed}, {depth}, node, size(acc.got)), {1 << 30}) + 0.5D) / {1 << 30}"
+        after = "named_struct('rest', acc.rest - x, 'draws', acc.draws - got, 'got', array_append(acc.got, got))"
+        take = _let("got", _hypergeometric("x", "acc.rest - x", "acc.draws", u), after)
+        total = "aggregate(counts, 0L, (s, x) -> s + x)"
+        return F.expr(f"aggregate(counts, named_struct('rest', {total}, 'draws', ({total} + 1) div 2, 'got', cast(array() as array<bigint>)), (acc, x) -> {take}).got")
 
-        def take(acc: Column, x: Column) -> Column:
-            i = F.size(acc["got"])
-            u = (F.pmod(F.xxhash64(F.lit(seed), F.lit(depth), at, i), F.lit(1 << 30)) + 0.5) / float(1 << 30)
-            got = _hypergeometric(x, acc["rest"] - x, acc["draws"], u)
-            return F.struct((acc["rest"] - x).alias("rest"), (acc["draws"] - got).cast("long").alias("draws"), F.array_append(acc["got"], got.cast("long")).alias("got"))
-
-        start = F.struct(total.alias("rest"), F.floor((total + 1) / 2).cast("long").alias("draws"), F.array().cast("array<bigint>").alias("got"))
-        return F.aggregate(node, start, take)["got"]
+    for depth in range(shards.bit_length() - 1):
+        if depth == SPREAD_DEPTH:
+            row = row.repartition("node")
+        row = row.withColumn("left", left_share(depth))
+        right = F.zip_with("counts", "left", lambda a, b: a - b)
+        children = F.array(F.struct((F.col("node") * 2).alias("node"), F.col("left").alias("counts")), F.struct((F.col("node") * 2 + 1).alias("node"), right.alias("counts")))
+        row = row.select("names", F.inline(children))
+    flat = row.select(F.col("node").cast("int").alias("shard"), F.inline(F.arrays_zip(F.col("names").alias("source"), F.col("counts").alias("n"))))
+    return flat.select("source", "shard", F.sum("n").over(W.partitionBy("source").orderBy("shard")).alias("end"))
+
+
+def shard_quotas(copies: DataFrame, shards: int = LEAST_SHARDS, seed: int = SEED) -> DataFrame:
+    """(source, ends): the ends of ``shard_ends`` as one list a source; null is a source."""
+    own = copies.select(_source_key(F.col("source")).alias("source"), "n_copies")
+    ends = shard_ends(own, shards, seed).groupBy("source").agg(F.array_sort(F.collect_list("end")).alias("ends"))
+    return ends.select(F.when(F.col("source") != "", F.substr("source", F.lit(2))).alias("source"), "ends")
+
+
+def _source_key(source: Column) -> Column:
+    """Sources as non-null text, so that joins on them need no null-safe comparison."""
+    return F.coalesce(F.concat(F.lit("="), source.cast("string")), F.lit(""))
+
+
+def _rows(docs: DataFrame, id_col: str, text_col: str, source_col: str, seed: int) -> DataFrame:
+    """(doc_id, source, size, key, row): every row of ``docs``, whole, as ``row``."""
+    text = F.col(text_col).cast("string")
+    doc_id = F.col(id_col).cast("long")
+    own = docs.select(
+        doc_id.alias("doc_id"),
+        F.col(source_col).cast("string").alias("source"),
+        F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long").alias("size"),
+        F.when(doc_id.isNotNull(), F.xxhash64(F.lit(seed), doc_id)).otherwise(F.xxhash64(F.lit(seed), text)).alias("key"),
+        F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"),
+    )
+    return own.withColumn("skey", _source_key(F.col("source")))
 
-    def all_lefts(depth: int) -> Column:
-        return F.transform("nodes", lambda node, i: left_share(node, i, depth))
 
-    for depth in range(shards.bit_length() - 1):
-        row = row.withColumn("lefts", all_lefts(depth))
-        row = row.withColumn("nodes", F.flatten(F.zip_with("nodes", "lefts", lambda node, left: F.array(left, F.zip_with(node, left, lambda a, b: a - b)))))
-    ends = lambda i: F.slice(F.aggregate("nodes", F.array(F.lit(0).cast("long")), lambda a, node: F.array_append(a, F.element_at(a, -1) + F.element_at(node, i))), 2, shards)
-    made = row.select(F.explode(F.transform("list", lambda x, i: F.struct(F.when(~x["none"], x["s"]).alias("source"), ends(i + 1).alias("ends")))).alias("x"))
-    return made.select("x.source", "x.ends")
+def _blocks(sizes: DataFrame, n_blocks: int, goals: DataFrame, shards: int, seed: int) -> DataFrame:
+    """(skey, block, source_size, target, whole, left, shards): per block the words that the
+    partial pass takes of it and the shard of each of its copies."""
+    goals = goals.withColumn("whole", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0).cast("long"))
+    goals = goals.withColumn("part", F.when(F.col("source_size") > 0, F.round("target") - F.col("whole") * F.col("source_size")).otherwise(0).cast("long"))
+    goals = goals.select(_source_key(F.col("source")).alias("skey"), "source_size", "target", "whole", "part")
+    blocks = sizes.groupBy("skey", F.pmod(F.shiftright("key", 16), F.lit(n_blocks)).alias("block")).agg(F.sum("size").alias("n_words"))
+    blocks = blocks.join(goals, "skey")
+    ahead = F.coalesce(F.sum("n_words").over(W.partitionBy("skey").orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    blocks = materialise(blocks.withColumn("left", F.greatest(F.lit(0).cast("long"), F.least("n_words", F.col("part") - ahead))).drop("n_words", "part"), "blocks")
+    copies = blocks.select("skey", "block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("whole") - F.when(F.col("left") > 0, 0).otherwise(1))).alias("copy")).where("copy >= 0")
+    rank = F.row_number().over(W.partitionBy("skey").orderBy("copy", "block")) - 1
+    copies = copies.select("skey", "block", "copy", rank.cast("long").alias("at"), F.lit(1).alias("late"))
+    ends = shard_ends(copies.groupBy(F.col("skey").alias("source")).agg(F.count("*").alias("n_copies")), shards, seed)
+    marks = ends.select(F.col("source").alias("skey"), F.lit(None).cast("long").alias("block"), F.lit(None).cast("long").alias("copy"), F.col("end").alias("at"), F.lit(0).alias("late"))
+    passed = F.count(F.when(F.col("late") == 0, 1)).over(W.partitionBy("skey").orderBy("at", "late").rowsBetween(W.unboundedPreceding, 0))
+    dealt = copies.unionByName(marks).withColumn("shard", passed.cast("int")).where("late = 1")
+    shard_of = dealt.groupBy("skey", "block").agg(F.transform(F.array_sort(F.collect_list(F.struct("copy", "shard"))), lambda x: x["shard"]).alias("shards"))
+    return materialise(blocks.join(shard_of, ["skey", "block"], "left"), "dealt-blocks")
+
+
+def _planned(docs: DataFrame, whole_rows: bool, id_col: str, text_col: str, source_col: str, share: float, cap: float, weights: tuple[float, ...], shards: int | None, seed: int) -> tuple[DataFrame, int]:
+    """The rows of ``docs`` with doc_id, source, size, source_size, target, taken and pieces,
+    and the number of shards; with ``whole_rows`` also the row itself as ``row``."""
+    rows = _rows(docs, id_col, text_col, source_col, seed)
+    thin = materialise(rows.drop("row"), "sizes")
+    n_docs, words = thin.agg(F.count("*"), F.sum("size")).first()
+    n_blocks = max(1, -(-n_docs // DOCS_PER_BLOCK))
+    if shards is None:
+        shards = max(LEAST_SHARDS, 1 << max(0, int((words or 0) * share / SHARD_WORDS)).bit_length())
+    blocks = _blocks(thin, n_blocks, targets(thin, share, cap, weights), shards, seed)
+    own = (rows if whole_rows else thin).withColumn("block", F.pmod(F.shiftright("key", 16), F.lit(n_blocks)))
+    dealt = own.join(blocks, ["skey", "block"])
+    before = W.partitionBy("skey", "block").orderBy("key", "doc_id", "size").rowsBetween(W.unboundedPreceding, -1)
+    dealt = dealt.withColumn("last", F.greatest(F.lit(0).cast("long"), F.least("size", F.col("left") - F.coalesce(F.sum("size").over(before), F.lit(0)))))
+    pieces = F.transform(
+        F.sequence(F.lit(0).cast("long"), F.col("whole")),
+        lambda copy: F.struct(
+            copy.cast("int").alias("copy"),
+            F.when(copy < F.col("whole"), F.col("size")).otherwise(F.col("last")).alias("words"),
+            F.get("shards", copy.cast("int")).alias("shard"),
+            F.xxhash64(F.lit(seed + 1), "key", copy).alias("place"),
+        ),
+    )
+    dealt = dealt.withColumn("pieces", F.filter(pieces, lambda p: p["words"] > 0))
+    return dealt.withColumn("taken", F.col("whole") * F.col("size") + F.col("last")), shards
 
 
 def plan(
@@ -116,70 +193,48 @@ def plan(
     share: float = SHARE,
     cap: float = CAP,
     weights: tuple[float, ...] = WEIGHTS,
-    shards: int = SHARDS,
+    shards: int | None = None,
     seed: int = SEED,
 ) -> DataFrame:
     """One row per document: doc_id, source, size, source_size, target, taken, pieces.
 
     ``pieces`` lists (copy, words, shard, place): the copies of the document that the mix
     holds, how many leading words of each, its shard and its place in the shard's local
-    shuffle. Taken words of a source differ from its target by less than one.
+    shuffle. Taken words of a source differ from its target by less than one. ``shards`` is
+    a power of two; by default the least one of shards of at most ``SHARD_WORDS`` words
+    (``LEAST_SHARDS`` at least).
 
     Defined cases: null text has size 0 and is taken 0 times; null sources are one source,
-    ordered last; an empty table gives an empty result; equal rows are dealt alike in
-    total; reruns agree as only hashes of doc_id and the seed decide.
+    ordered last; an empty table gives an empty result; rows that repeat a doc_id and rows
+    without one are planned each on its own (without an id the text orders them); equal rows
+    are dealt alike in total; reruns agree as only hashes of doc_id, text and seed decide.
     """
-    sizes = docs.select(
-        F.col(id_col).cast("long").alias("doc_id"),
-        F.col(source_col).cast("string").alias("source"),
-        F.coalesce(F.regexp_count(F.col(text_col).cast("string"), F.lit(WORD)), F.lit(0)).cast("long").alias("size"),
-    )
-    sizes = sizes.withColumn("key", F.xxhash64(F.lit(seed), F.col("doc_id")))
-    goals = targets(sizes, share, cap, weights)
-    goals = goals.withColumn("whole", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0).cast("long"))
-    goals = goals.withColumn("part", F.when(F.col("source_size") > 0, F.round("target") - F.col("whole") * F.col("source_size")).otherwise(0).cast("long"))
-    goals = goals.withColumn("n_blocks", F.least(F.lit(MAX_BLOCKS), F.ceil(F.col("n_docs") / DOCS_PER_BLOCK)).cast("long"))
-    null_safe = lambda a, b: a["source"].eqNullSafe(b["source"])
-    keyed = sizes.join(goals, null_safe(sizes, goals)).drop(goals["source"])
-    keyed = keyed.withColumn("block", F.pmod(F.shiftright("key", 16), F.col("n_blocks")))
-    blocks = keyed.groupBy("source", "block").agg(F.sum("size").alias("words"), F.first("part").alias("part"), F.first("whole").alias("whole"), F.first("n_blocks").alias("n_blocks"))
-    ahead = F.coalesce(F.sum("words").over(W.partitionBy("source").orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    blocks = blocks.withColumn("left", F.greatest(F.lit(0).cast("long"), F.least("words", F.col("part") - ahead)))
-    used = blocks.withColumn("n", F.col("whole") + F.when(F.col("left") > 0, 1).otherwise(0)).groupBy("source").agg(F.sum("n").alias("n_copies"))
-    ends = shard_quotas(used, shards, seed)
-    left = blocks.select(F.col("source").alias("b_source"), F.col("block").alias("b_block"), "left")
-    dealt = keyed.join(left, keyed["source"].eqNullSafe(left["b_source"]) & (keyed["block"] == left["b_block"])).drop("b_source", "b_block")
-    dealt = dealt.join(ends.withColumnRenamed("source", "e_source"), F.col("source").eqNullSafe(F.col("e_source"))).drop("e_source")
-    own = W.partitionBy("source", "block").orderBy("key", "doc_id", "size").rowsBetween(W.unboundedPreceding, -1)
-    dealt = dealt.withColumn("last", F.greatest(F.lit(0).cast("long"), F.least("size", F.col("left") - F.coalesce(F.sum("size").over(own), F.lit(0)))))
-    rank = lambda copy: copy * F.col("n_blocks") + F.col("block")
-    pieces = F.transform(
-        F.sequence(F.lit(0).cast("long"), F.col("whole")),
-        lambda copy: F.struct(
-            copy.cast("int").alias("copy"),
-            F.when(copy < F.col("whole"), F.col("size")).otherwise(F.col("last")).alias("words"),
-            F.size(F.filter("ends", lambda end: end <= rank(copy))).alias("shard"),
-            F.xxhash64(F.lit(seed + 1), "doc_id", copy).alias("place"),
-        ),
-    )
-    dealt = dealt.withColumn("pieces", F.filter(pieces, lambda p: p["words"] > 0))
-    taken = F.col("whole") * F.col("size") + F.col("last")
-    return dealt.select("doc_id", "source", "size", "source_size", "target", taken.alias("taken"), "pieces")
+    made, _ = _planned(docs, False, id_col, text_col, source_col, share, cap, weights, shards, seed)
+    return made.select("doc_id", "source", "size", "source_size", "target", "taken", "pieces")
 
 
-def mix(docs: DataFrame, **options) -> DataFrame:
+def mix(
+    docs: DataFrame,
+    id_col: str = "doc_id",
+    text_col: str = "text",
+    source_col: str = "source",
+    share: float = SHARE,
+    cap: float = CAP,
+    weights: tuple[float, ...] = WEIGHTS,
+    shards: int | None = None,
+    seed: int = SEED,
+) -> DataFrame:
     """The mixture itself: the rows of ``docs``, once per copy, with copy, words and shard,
-    each shard's rows together in its local shuffle order. A partial copy's text is cut to
-    its leading words. Columns of ``docs`` named copy, words, shard or place are replaced."""
-    id_col, text_col = options.get("id_col", "doc_id"), options.get("text_col", "text")
-    pieces = plan(docs, **options)
-    names = ("copy", "words", "shard", "place")
-    flat = pieces.select(F.col("doc_id").alias("__id"), "size", F.inline("pieces")).dropDuplicates(["__id", "copy"])
-    flat = flat.select("__id", F.col("size").alias("__size"), *names)
-    own = docs.drop(*names)
-    text = F.col(text_col)
+    each shard's rows together in its local shuffle order, one partition a shard.
+
+    A partial copy's text is cut to its leading words. Every row carries its own plan, so
+    null and repeated ids get what ``plan`` says. Columns of ``docs`` named copy, words or
+    shard are replaced; a null text is in no copy; an empty table gives an empty result.
+    """
+    made, shards = _planned(docs, True, id_col, text_col, source_col, share, cap, weights, shards, seed)
+    out = made.select("row", "size", F.inline("pieces"))
+    text = F.col(f"row.`{text_col}`").cast("string")
     cut = F.array_join(F.slice(F.regexp_extract_all(text, F.lit(f"({WORD})"), 1), 1, F.col("words").cast("int")), " ")
-    out = own.join(flat, F.col(id_col).cast("long") == F.col("__id"))
-    out = out.withColumn(text_col, F.when(F.col("words") < F.col("__size"), cut).otherwise(text))
-    shards = options.get("shards", SHARDS)
-    return out.drop("__id", "__size").repartition(shards, "shard").sortWithinPartitions("shard", "place").drop("place")
+    columns = [F.when(F.col("words") < F.col("size"), cut).otherwise(text).alias(c) if c == text_col else F.col(f"row.`{c}`").alias(c) for c in docs.columns if c not in ("copy", "words", "shard")]
+    out = out.repartitionById(shards, F.col("shard")).sortWithinPartitions("shard", "place")
+    return out.select(*columns, "copy", "words", "shard")
