@@ -8,8 +8,12 @@ output places are sampled; equal samples make a candidate, and repetition brings
 recall to its target. Candidates are verified by the exact word edit distance of the item
 to the best-matching stretch of the text.
 
-Windows that cannot match are left out beforehand without loss: an item of n words within
-e edits shares at least n - q + 1 - q * e word q-grams with its window.
+An item of more than ``PIECE`` words is walked in pieces: if the whole is within a rate of
+edits, so is one of its pieces, and a window of one piece's size keeps in step with it.
+
+Windows that cannot match are left out beforehand without loss: a piece of n words within
+e edits shares at least n - q + 1 - q * e word q-grams with its window, with the largest
+q up to ``GRAM`` for which that is one or more.
 
 The benchmark is collected in blocks of at most ``BLOCK_WORDS`` words, so what is broadcast
 is bounded; documents are never shuffled or collected.
@@ -26,11 +30,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textkernel as tk
+from .stage import row_key
 
 GRAM, EDIT_RATE = 3, 0.2
-WALKS, BANDS, SAMPLES, STRETCH = 6, 8, 2, 3
+WALKS, BANDS, SAMPLES, STRETCH = 8, 12, 2, 3
+PIECE = 60
 BLOCK_WORDS, SEED = 2_000_000, 31
-MAX_STEPS = 1 << 12
+MAX_STEPS = 2 * PIECE * STRETCH
 _RNG = np.random.default_rng(SEED)
 _STEP = _RNG.integers(0, 1 << 63, (WALKS, MAX_STEPS), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _PLACE = _RNG.random((WALKS, BANDS, SAMPLES))
@@ -45,7 +51,7 @@ def band_keys(words: np.ndarray, start: np.ndarray, length: np.ndarray, size: np
     """Sampled outputs (windows by walks * bands) of the windows of ``length`` words from
     ``start``; ``size`` is the item length that sets the number of steps."""
     n = len(start)
-    steps = np.minimum(size * STRETCH, MAX_STEPS)
+    steps = size * STRETCH
     out = np.empty((n, WALKS * BANDS), np.uint64)
     if not n:
         return out
@@ -89,6 +95,16 @@ def best_stretch(item: np.ndarray, text: np.ndarray) -> tuple[int, int, int]:
     return int(cost[end]), int(origin[end]), end
 
 
+@dataclass
+class Grams:
+    """The distinct q-grams of the pieces whose sizes ask for this q."""
+
+    q: int
+    values: np.ndarray  # sorted
+    lengths: np.ndarray  # for each q-gram, the sizes of pieces that have it, as bits
+    sieve: np.ndarray  # a bit table in front of the q-grams
+
+
 @dataclass
 class Items:
     """One block of the benchmark."""
@@ -97,59 +113,85 @@ class Items:
     words: np.ndarray
     first: np.ndarray
     size: np.ndarray
-    lengths: np.ndarray  # distinct item lengths from GRAM on
-    grams: np.ndarray  # sorted distinct q-grams
-    gram_lengths: np.ndarray  # for each q-gram, the lengths of items that have it, as bits
-    sieve: np.ndarray  # a bit table in front of the q-grams
+    pieces: np.ndarray  # (item, word offset in it, size) of each piece
+    lengths: np.ndarray  # distinct sizes of pieces of GRAM words or more
+    grams: list[Grams]
     keys: np.ndarray  # sorted band keys
-    key_item: np.ndarray
+    key_piece: np.ndarray
     sets: list[frozenset]  # distinct words of each item
 
 
+def _bound(n: int, q: int) -> int:
+    """q-grams that n words keep at least after the allowed edits."""
+    return n - q + 1 - q * int(edits_allowed(n))
+
+
+def gram_size(n: int) -> int:
+    return next((q for q in range(GRAM, 1, -1) if _bound(n, q) >= 1), 1)
+
+
+def _pieces(size: np.ndarray) -> np.ndarray:
+    out = []
+    for i, n in enumerate(size.tolist()):
+        many = max(1, -(-n // PIECE))
+        cut = [n * j // many for j in range(many + 1)]
+        out += [(i, a, b - a) for a, b in zip(cut[:-1], cut[1:], strict=True)]
+    return np.array(out, np.int64).reshape(-1, 3)
+
+
 def prepare(ids: list[int], texts: list[str | None]) -> Items:
     parts = list(tk.slices(pa.array(texts, pa.string()), lower=True, max_bytes=1 << 40))
     words, first = (parts[0].hash, parts[0].first) if parts else (np.zeros(0, np.uint64), np.zeros(1, np.int64))
     size = np.diff(first)
-    row = np.repeat(np.arange(len(size)), size)
-    n = max(0, len(words) - GRAM + 1)
-    own = np.flatnonzero(row[:n] == row[GRAM - 1 :]) if n else np.zeros(0, np.int64)
-    lengths = np.unique(size[size >= GRAM])
-    grams, index = np.unique(tk.gram_sums(words).of(own, own + GRAM), return_inverse=True) if len(own) else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-    gram_lengths = np.zeros(len(grams), np.uint64)
-    if len(own):  # more than 64 lengths share bits, which only lets more windows through
-        np.bitwise_or.at(gram_lengths, index, np.uint64(1) << (np.searchsorted(lengths, size[row[own]]) % 64).astype(np.uint64))
-    sieve = np.zeros(1 << 20, bool)
-    sieve[(grams & np.uint64((1 << 20) - 1)).astype(np.int64)] = True
-    some = np.flatnonzero(size)
-    keys = band_keys(words, first[:-1][some], size[some], size[some])
-    item = np.repeat(some, keys.shape[1])
+    pieces = _pieces(size)
+    start, many = first[pieces[:, 0]] + pieces[:, 1], pieces[:, 2]
+    lengths = np.unique(many[many >= GRAM])
+    qs = np.array([gram_size(n) if n >= GRAM else 0 for n in many.tolist()], np.int64)
+    grams = []
+    for q in np.unique(qs[qs > 0]).tolist():
+        own = np.flatnonzero(qs == q)
+        count = many[own] - q + 1
+        piece = np.repeat(own, count)
+        at = start[piece] + np.arange(len(piece)) - np.repeat(np.cumsum(count) - count, count)
+        values, index = np.unique(tk.gram_sums(words).of(at, at + q), return_inverse=True)
+        bits = np.zeros(len(values), np.uint64)
+        # more than 64 sizes share bits, which only lets more windows through
+        np.bitwise_or.at(bits, index, np.uint64(1) << (np.searchsorted(lengths, many[piece]) % 64).astype(np.uint64))
+        sieve = np.zeros(1 << 20, bool)
+        sieve[(values & np.uint64((1 << 20) - 1)).astype(np.int64)] = True
+        grams.append(Grams(q, values, bits, sieve))
+    some = np.flatnonzero(many)
+    keys = band_keys(words, start[some], many[some], many[some])
+    piece = np.repeat(some, keys.shape[1])
     order = np.argsort(keys.ravel(), kind="stable")
     sets = [frozenset(words[a:b].tolist()) for a, b in zip(first[:-1], first[1:], strict=True)]
-    return Items(list(ids), words, first, size, lengths, grams, gram_lengths, sieve, keys.ravel()[order], item[order], sets)
+    return Items(list(ids), words, first, size, pieces, lengths, grams, keys.ravel()[order], piece[order], sets)
 
 
-def _hits(part: tk.Slice, items: Items) -> tuple[np.ndarray, np.ndarray]:
-    """Positions whose q-gram some item has, and those items' lengths as bits."""
-    n = len(part.hash) - GRAM + 1
-    if n <= 0 or not len(items.grams):
+def _hits(part: tk.Slice, grams: Grams) -> tuple[np.ndarray, np.ndarray]:
+    """Positions whose q-gram some piece has, and those pieces' sizes as bits."""
+    n = len(part.hash) - grams.q + 1
+    if n <= 0 or not len(grams.values):
         return np.zeros(0, np.int64), np.zeros(0, np.uint64)
-    gram = tk.gram_sums(part.hash).of(np.arange(n), np.arange(GRAM, n + GRAM))
-    at = np.flatnonzero(items.sieve[(gram & np.uint64((1 << 20) - 1)).astype(np.int64)])
-    found = np.minimum(np.searchsorted(items.grams, gram[at]), len(items.grams) - 1)
+    gram = tk.gram_sums(part.hash).of(np.arange(n), np.arange(grams.q, n + grams.q))
+    at = np.flatnonzero(grams.sieve[(gram & np.uint64((1 << 20) - 1)).astype(np.int64)])
+    found = np.minimum(np.searchsorted(grams.values, gram[at]), len(grams.values) - 1)
     row = part.row
-    good = (items.grams[found] == gram[at]) & (row[at] == row[at + GRAM - 1])
-    return at[good], items.gram_lengths[found[good]]
+    good = (grams.values[found] == gram[at]) & (row[at] == row[at + grams.q - 1])
+    return at[good], grams.lengths[found[good]]
 
 
 def _windows(part: tk.Slice, items: Items) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(start, words, item length, row) of the windows that may hold an item: with enough
-    q-grams of items of their length. Starts lie at most half the allowed edits apart."""
-    hits, bits = _hits(part, items)
+    """(start, words, piece size, row) of the windows that may hold a piece: with enough
+    q-grams of pieces of their size. Starts lie at most half the allowed edits apart."""
+    met = {grams.q: _hits(part, grams) for grams in items.grams}
     row, out = part.row, []
     for place, n in enumerate(items.lengths.tolist()):
+        q = gram_size(n)
+        hits, bits = met[q]
         own = hits[(bits >> np.uint64(place % 64)) & np.uint64(1) == 1]
         e = int(edits_allowed(n))
-        need, stride = max(1, n - GRAM + 1 - GRAM * e), max(1, e // 2)
+        need, stride = max(1, _bound(n, q)), max(1, e // 2)
         if len(own) < need:
             continue
         r = row[own]
@@ -160,10 +202,10 @@ def _windows(part: tk.Slice, items: Items) -> tuple[np.ndarray, np.ndarray, np.n
         if not len(c):
             continue
         a = np.maximum(begin[c], own[fresh[c]] - e)
-        z = np.maximum(a, np.minimum(end[c] - n, own[last[c]] + GRAM - n + e))
+        z = np.maximum(a, np.minimum(end[c] - n, own[last[c]] + q - n + e))
         count = (z - a) // stride + 2  # the last one ends with the cluster
         start, which = np.minimum(np.repeat(a, count) + (np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)) * stride, np.repeat(z, count)), np.repeat(c, count)
-        inside = np.searchsorted(own, np.minimum(start + n - GRAM + 1 + stride, end[which])) - np.searchsorted(own, np.maximum(start - stride, begin[which]))
+        inside = np.searchsorted(own, np.minimum(start + n - q + 1 + stride, end[which])) - np.searchsorted(own, np.maximum(start - stride, begin[which]))
         good = inside >= need
         start, which = start[good], which[good]
         out.append((start, np.minimum(n, end[which] - start), np.full(len(start), n), r[fresh[which]]))
@@ -187,7 +229,7 @@ def find_in_slice(part: tk.Slice, items: Items) -> list[tuple[int, int, int, int
                 for i in own[wanted == h[p]].tolist():
                     out.setdefault((int(row[p]), i), (0, p, p + n))
     start, length, target, owner = _windows(part, items)
-    tried: set[tuple[int, int, int]] = set()
+    tried: dict[tuple[int, int], list[int]] = {}
     for lo in range(0, len(start), 20_000):
         own = slice(lo, lo + 20_000)
         keys = band_keys(part.hash, start[own], length[own], target[own])
@@ -196,21 +238,23 @@ def find_in_slice(part: tk.Slice, items: Items) -> list[tuple[int, int, int, int
         window = np.repeat(np.arange(len(keys)), many.sum(1))
         flat, times = a.ravel(), many.ravel()
         place = np.repeat(flat, times) + np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)
-        for pair in np.unique(window * len(items.ids) + items.key_item[place]).tolist():
-            w, i = divmod(pair, len(items.ids))
-            _verify(part, items, i, int(start[lo + w]), int(owner[lo + w]), tried, out)
+        for pair in np.unique(window * len(items.pieces) + items.key_piece[place]).tolist():
+            w, piece = divmod(pair, len(items.pieces))
+            i, offset, _ = items.pieces[piece].tolist()
+            _verify(part, items, i, int(start[lo + w]) - offset, int(owner[lo + w]), tried, out)
     return [(r, i, d, a - int(part.first[r]), b - int(part.first[r])) for (r, i), (d, a, b) in out.items()]
 
 
-def _verify(part: tk.Slice, items: Items, i: int, start: int, row: int, tried: set, out: dict) -> None:
-    """Exact edit distance, unless too few of the item's distinct words are near: every edit
-    takes away one of them at most."""
+def _verify(part: tk.Slice, items: Items, i: int, start: int, row: int, tried: dict, out: dict) -> None:
+    """Exact edit distance around ``start``, where the window puts the item's first word,
+    unless too few of the item's distinct words are near: every edit takes away one of them
+    at most."""
     n = int(items.size[i])
     e = int(n * EDIT_RATE)
-    place = (row, i, start // (e + 1))
-    if place in tried or out.get((row, i), (1,))[0] == 0:
-        return
-    tried.add(place)
+    before = tried.setdefault((row, i), [])
+    if out.get((row, i), (1,))[0] == 0 or any(abs(start - x) <= e for x in before):
+        return  # a true start within e of here lies in the stretch tried before
+    before.append(start)
     a, b = max(int(part.first[row]), start - 2 * e - 1), min(int(part.first[row + 1]), start + n + 2 * e + 1)
     near = part.hash[a:b]
     if len(items.sets[i].intersection(near.tolist())) < len(items.sets[i]) - e:
@@ -257,6 +301,13 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", te
 
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` in which no benchmark item is found, with all their columns."""
-    bad = find_leaks(docs, benchmark, id_col, text_col).select(F.col("doc_id").alias("__leak")).distinct()
-    return docs.join(bad, F.col(id_col).cast("long") == F.col("__leak"), "left_anti")
+    """The rows of ``docs`` in which no benchmark item is found, with all their columns.
+
+    Rows are judged one by one, by a key of id and text, so null and repeated ids lose only
+    rows that hold an item; null and empty texts hold none; an empty table or an empty
+    benchmark takes nothing away; other columns pass through.
+    """
+    key = row_key(F.col(id_col), F.col(text_col))
+    keyed = docs.select(key.alias("__key"), F.col(text_col).cast("string").alias("__text"))
+    bad = find_leaks(keyed, benchmark, "__key", "__text").select(F.col("doc_id").alias("__leak")).distinct()
+    return docs.join(bad, key == F.col("__leak"), "left_anti")
