@@ -81,6 +81,12 @@ def _spread(first: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return first[which] + np.arange(len(which)) - np.repeat(np.cumsum(count) - count, count), which
 
 
+def _content(hashes: np.ndarray, at: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
+    """Two independent hashes of the windows that start at ``at``."""
+    other = tk.Sums(tk.mix(hashes ^ tk.U64(0x5851F42D4C957F2D)), 0xA24BAED4963EE407)
+    return tk.gram_sums(hashes).of(at, at + window), other.of(at, at + window)
+
+
 def _windows(window: int):
     """Single windows of the pieces to examine, with a 128-bit content key."""
 
@@ -95,8 +101,7 @@ def _windows(window: int):
                 r = row[own] - part.lo
                 at, which = _spread(first[own] + part.first[r], count[own])
                 r = r[which]
-                a = tk.gram_sums(part.hash).of(at, at + window)
-                b = tk.Sums(tk.mix(part.hash ^ tk.U64(0x5851F42D4C957F2D)), 0xA24BAED4963EE407).of(at, at + window)
+                a, b = _content(part.hash, at, window)
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(x) for x in (tk.signed(a), tk.signed(b), ids[part.lo : part.hi][r], (at - part.first[r]) * _NWIN_BITS)],
                     names=["wa", "wb", "doc_id", "at"],
@@ -122,9 +127,10 @@ def _cut(window: int, texts: bool):
                 if n >= window:  # repeats inside one document
                     r = part.row
                     inside = np.flatnonzero(r[: n - window + 1] == r[window - 1 :])
-                    key = tk.gram_sums(part.hash).of(inside, inside + window) ^ tk.mix(r[inside].astype(tk.U64))
-                    order = np.argsort(key, kind="stable")
-                    again = inside[order[1:][key[order[1:]] == key[order[:-1]]]]
+                    a, b = _content(part.hash, inside, window)
+                    order = np.lexsort((inside, b, a, r[inside]))
+                    same = (a[order[1:]] == a[order[:-1]]) & (b[order[1:]] == b[order[:-1]]) & (r[inside[order[1:]]] == r[inside[order[:-1]]])
+                    again = inside[order[1:][same]]
                     np.add.at(covered, again, 1)
                     np.add.at(covered, again + window, -1)
                 gone = np.cumsum(covered)[:n] > 0
@@ -166,10 +172,13 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         .where("n > 1")
         .select("edge", "first_doc", (F.col("c0") != F.col("c1")).alias("branches"))
     )
+    # written out, the aggregated sides come to the joins by shuffles of their own, and a hot
+    # edge's postings can be split over tasks
+    edges = materialise(edges, "edges")
     shared = materialise(posted.join(edges, "edge").where("branches or doc_id > first_doc"), "shared-edges")
     settled = shared.where("not branches").select("doc_id", "at")
     branching = shared.where("branches").select("edge", "content", "doc_id", "at")
-    contents = branching.groupBy("edge", "content").agg(F.min("doc_id").alias("first_doc"))
+    contents = materialise(branching.groupBy("edge", "content").agg(F.min("doc_id").alias("first_doc")), "contents")
     pieces = branching.join(contents, ["edge", "content"]).select("doc_id", "at", (F.col("doc_id") > F.col("first_doc")).alias("gone"))
     pieces = materialise(pieces, "branching-pieces")
     examine = pieces.where("not gone").groupBy("doc_id").agg(F.collect_list("at").alias("spans"))
@@ -177,7 +186,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         texts.join(examine, "doc_id").select("doc_id", "text", "spans").mapInArrow(_windows(window), "wa long, wb long, doc_id long, at long"),
         "windows",
     )
-    firsts = single.groupBy("wa", "wb").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc")).where("last_doc > first_doc")
+    firsts = materialise(single.groupBy("wa", "wb").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc")).where("last_doc > first_doc"), "first-windows")
     late = single.join(firsts, ["wa", "wb"]).where("doc_id > first_doc").select("doc_id", "at")
     return settled.unionByName(pieces.where("gone").select("doc_id", "at")).unionByName(late).groupBy("doc_id").agg(F.collect_list("at").alias("spans"))
 
