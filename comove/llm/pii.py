@@ -21,6 +21,8 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .stage import materialise
+
 # The base patterns (possessive where no other match can exist) in kind order.
 BASE = {
     "email": r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
@@ -37,7 +39,7 @@ LABELERS = ("pattern", "rule", "gazetteer", "context", "border")
 STRICT = {
     "email": r"^[A-Za-z0-9][A-Za-z0-9._%+-]*@(?:[A-Za-z0-9-]+\.)+[A-Za-z]{2,}$",
     "ip": r"^(?:[1-9][0-9]{0,2})(?:\.(?:0|[1-9][0-9]{0,2})){3}$",
-    "card": r"^[3-6](?:[0-9]{12,18}|[0-9]{3}(?:[\x20-][0-9]{4}){3})$",
+    "card": r"^(?:[0-9]{13,19}|[0-9]{4}(?:([\x20-])[0-9]{4})(?:\1[0-9]{4}){2}|[0-9]{4}([\x20-])[0-9]{6}\2[0-9]{5})$",
     "phone": r"^\+[1-9][0-9]{0,2}[\x20(.-].*$",
     "secret": r"[=:][\x20\x09]*[\"'](?:[0-9a-fA-F]{16,}|[A-Za-z0-9_/+=.-]{20,})$",
     "local_phone": r"^\([0-9]{3}\)[\x20][0-9]{3}-[0-9]{4}$",
@@ -50,6 +52,7 @@ GAZETTEER = {
     "secret": r"(?i)^(?:api|access|auth|token|secret|pass)",
     "local_phone": r"^\(?[2-9]",
 }
+CLOSED = ("card", "phone")  # kinds whose gazetteer is complete: what is not in it is voted against
 CONTEXT = {
     "email": r"(?i)(?:mail|contact|write|reply|from|to)\W*$",
     "ip": r"(?i)(?:ip|host|server|address|from|client)\W*$",
@@ -59,7 +62,10 @@ CONTEXT = {
     "local_phone": r"(?i)(?:tel|phone|call|mobile|fax|number)\W*$",
 }
 AGAINST = r"(?i)(?:version|isbn|issn|doi|order|invoice|page|chapter|v)\W*$"
-SPANS = "array<struct<start:int,ord:int,end:int,kind:string,value:string,before:string,after:string>>"
+SPANS = "array<struct<start:int,ord:int,end:int,kind:string,value:string,before:string,after:string,valid:boolean>>"
+#: Pseudo-counts of (vote, truth) that hold by construction: a one-digit checksum passes every
+#: card and a tenth of all other numbers.
+KNOWN = {("card", "rule"): {(1, 1): 199.0, (-1, 1): 1.0, (1, -1): 20.0, (-1, -1): 180.0}}
 BEFORE = 24  # code points before a span that the context labeler sees
 ACCEPT = 0.5
 
@@ -70,7 +76,7 @@ def _clean(text: Column) -> Column:
 
 
 def _matches(text: Column, pattern: str, kind: str) -> Column:
-    """array<struct<start, ord, end, kind, value, before, after>>, in text order."""
+    """array<struct<start, ord, end, kind, value, before, after, valid>>, in text order."""
     parts = F.split(F.regexp_replace(text, F.lit(f"({pattern})"), F.lit("\u0001$1\u0002")), "\u0001")
     first = F.element_at(parts, 1)
 
@@ -79,7 +85,7 @@ def _matches(text: Column, pattern: str, kind: str) -> Column:
         rest = F.substr(piece, F.length(value) + 2, F.lit(BEFORE))
         end = acc["at"] + F.length(value)
         found = F.struct(
-            acc["at"].alias("start"), F.lit(KINDS.index(kind)).alias("ord"), end.alias("end"), F.lit(kind).alias("kind"), value.alias("value"), acc["before"].alias("before"), F.substr(rest, F.lit(1), F.lit(1)).alias("after")
+            acc["at"].alias("start"), F.lit(KINDS.index(kind)).alias("ord"), end.alias("end"), F.lit(kind).alias("kind"), value.alias("value"), acc["before"].alias("before"), F.substr(rest, F.lit(1), F.lit(1)).alias("after"), _valid(kind, value).alias("valid")
         )
         return F.struct((acc["at"] + F.length(piece) - 1).alias("at"), F.right(piece, F.lit(BEFORE)).alias("before"), F.array_append(acc["found"], found).alias("found"))
 
@@ -111,8 +117,10 @@ def _valid(kind: str, value: Column) -> Column:
     return F.lit(True)
 
 
-def _checked(text: Column, pattern: str, kind: str) -> Column:
-    """The valid matches of one kind; the pattern runs only where a cheap test passes."""
+def _proposed(text: Column, pattern: str, kind: str) -> Column:
+    """The matches of one kind; the pattern runs only where a cheap test passes. Matches
+    that fail the base checks stay as candidates (long runs of digits only as far as cards
+    go): they are what the labelers can vote against."""
     worth = {
         "email": F.contains(text, F.lit("@")),
         "ip": text.rlike(r"[0-9]\.[0-9]"),
@@ -121,12 +129,19 @@ def _checked(text: Column, pattern: str, kind: str) -> Column:
         "secret": text.rlike(r"[=:]"),
         "local_phone": text.rlike(r"[0-9]{3}[.-][0-9]{4}"),
     }[kind]
-    return F.when(worth, F.filter(_matches(text, pattern, kind), lambda s: _valid(kind, s["value"]))).otherwise(F.array().cast(SPANS))
+    found = _matches(text, pattern, kind)
+    if kind == "card":
+        found = F.filter(found, lambda s: F.length(_digits(s["value"])).between(12, 19))
+    return F.when(worth, found).otherwise(F.array().cast(SPANS))
 
 
 def candidates(text: Column) -> Column:
     """All base and proposed spans of a text, by start and then kind."""
-    return F.array_sort(F.concat(*(_checked(text, pattern, kind) for kind, pattern in (BASE | PROPOSED).items())))
+    return F.array_sort(F.concat(*(_proposed(text, pattern, kind) for kind, pattern in (BASE | PROPOSED).items())))
+
+
+def is_base(span: Column) -> Column:
+    return (span["ord"] < len(BASE)) & span["valid"]
 
 
 def _per_kind(kind: Column, make) -> Column:
@@ -143,9 +158,9 @@ def votes(span: Column) -> Column:
     digits = F.length(_digits(value))
     rule = {
         "email": sign(F.length(value) <= 254),
-        "ip": sign(~value.rlike(r"^(?:0|127|2(?:4[0-9]|5[0-5]))\.")),
-        "card": sign(digits.isin(13, 14, 15, 16)),
-        "phone": sign(digits.between(10, 13)),
+        "ip": sign(span["valid"] & ~value.rlike(r"^(?:0|127|2(?:4[0-9]|5[0-5]))\.")),
+        "card": sign(span["valid"] & digits.isin(13, 14, 15, 16)),
+        "phone": sign(span["valid"] & digits.between(10, 13)),
         "secret": sign(value.rlike(r"[0-9]") & (F.length(value) >= 20)),
         "local_phone": sign(digits == 10),
     }
@@ -153,7 +168,7 @@ def votes(span: Column) -> Column:
     return F.array(
         _per_kind(kind, lambda k: sign(value.rlike(STRICT[k]))),
         _per_kind(kind, lambda k: rule[k]),
-        _per_kind(kind, lambda k: F.when(value.rlike(GAZETTEER[k]), 1).otherwise(0)),
+        _per_kind(kind, lambda k: F.when(value.rlike(GAZETTEER[k]), 1).otherwise(-1 if k in CLOSED else 0)),
         _per_kind(kind, lambda k: F.when(before.rlike(AGAINST), -1).when(before.rlike(CONTEXT[k]), 1).otherwise(0)),
         border,
     )
@@ -176,7 +191,8 @@ def expectation_maximisation(rows: list[tuple[str, tuple[int, ...], int]], round
             prior = (yes + 1) / (total + 2)
             tables = []
             for i in range(len(LABELERS)):
-                mass = {(x, y): 0.5 + (1.0 if x * y > 0 else 0.0) for x in (-1, 0, 1) for y in (-1, 1)}
+                known = KNOWN.get((kind, LABELERS[i]), {})
+                mass = {(x, y): 0.5 + known.get((x, y), 1.0 if x * y > 0 else 0.0) for x in (-1, 0, 1) for y in (-1, 1)}
                 for v, n in own:
                     mass[v[i], 1] += n * belief[v]
                     mass[v[i], -1] += n * (1 - belief[v])
@@ -231,9 +247,9 @@ def _found(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return own.select("doc_id", candidates(F.col("text")).alias("found"))
 
 
-def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> dict[str, list[float]]:
-    """Weights of the span classifier, from the votes on all candidates of all rows."""
-    spans = _found(docs, id_col, text_col).select(F.explode("found").alias("span"))
+def train(found: DataFrame) -> dict[str, list[float]]:
+    """Weights of the span classifier, from the votes on all candidates (column ``found``)."""
+    spans = found.select(F.explode("found").alias("span"))
     counted = spans.select(F.col("span.kind").alias("kind"), votes(F.col("span")).alias("votes")).groupBy("kind", "votes").count()
     rows = sorted((r["kind"], tuple(r["votes"]), r["count"]) for r in counted.collect())  # at most 6 * 3^5 rows
     return fit_classifier(rows, expectation_maximisation(rows)[0])
@@ -252,27 +268,38 @@ def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     empty result; other columns are ignored, whatever their names. Base spans of different
     kinds may overlap and all stay.
     """
-    weights = train(docs, id_col, text_col) if weights is None else weights
-    own = _found(docs, id_col, text_col)
-    keep = F.filter("found", lambda s: (s["ord"] < len(BASE)) | (probability(s, weights) >= ACCEPT))
+    own = materialise(_found(docs, id_col, text_col), "spans")  # the patterns run once
+    weights = train(own) if weights is None else weights
+    keep = F.filter("found", lambda s: is_base(s) | (probability(s, weights) >= ACCEPT))
     own = own.select("doc_id", keep.alias("found"))
-    base = F.filter("found", lambda s: s["ord"] < len(BASE))
-    count = lambda kind: F.size(F.filter("found", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+    base = F.filter("found", is_base)
+    count = lambda kind: F.size(F.filter("found", lambda s: (s["kind"] == kind) & is_base(s))).cast("long").alias(f"n_{kind}")
     return own.select("doc_id", *(count(k) for k in BASE), F.sha2(_listing(base), 256).alias("base_sha256"), _listing(F.col("found")).alias("spans"), "found")
 
 
 def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", weights: dict[str, list[float]] | None = None) -> DataFrame:
-    """``docs`` with every found span replaced by its kind in angle brackets (of overlapping
-    spans the first by start decides). Null texts stay null."""
-    weights = train(docs, id_col, text_col) if weights is None else weights
+    """``docs`` with every span that the classifier accepts replaced by its kind in angle
+    brackets (of overlapping spans the first by start decides).
+
+    The classifier decides on base spans too, so a run of digits that merely passes the
+    checksum can stay. Defined cases: null texts stay null and empty ones empty; ids play no
+    part, so null and repeated ones are rows like others; an empty table gives an empty
+    result; other columns pass through. The candidates are written out with the rows, so the
+    patterns run once.
+    """
     text = F.col(text_col).cast("string")
-    found = F.filter(candidates(_clean(text)), lambda s: (s["ord"] < len(BASE)) | (probability(s, weights) >= ACCEPT))
+    found = F.coalesce(candidates(_clean(text)), F.array().cast(SPANS))
+    marked = materialise(docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), found.alias("found")), "marked")
+    weights = train(marked) if weights is None else weights
+    text = F.col(f"row.`{text_col}`").cast("string")
+    taken = F.filter("found", lambda s: probability(s, weights) >= ACCEPT)
 
     def step(acc: Column, s: Column) -> Column:
-        said = F.concat(acc["out"], F.substr(text, acc["at"] + 1, s["start"] - acc["at"]), F.lit("<"), s["kind"], F.lit(">"))
         late = s["start"] >= acc["at"]
-        return F.struct(F.when(late, s["end"]).otherwise(F.greatest(acc["at"], s["end"])).alias("at"), F.when(late, said).otherwise(acc["out"]).alias("out"))
+        said = F.concat(F.substr(text, acc["at"] + 1, s["start"] - acc["at"]), F.lit("<"), s["kind"], F.lit(">"))
+        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.when(late, F.array_append(acc["out"], said)).otherwise(acc["out"]).alias("out"))
 
-    done = F.aggregate(F.col("__found"), F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda acc: F.concat(acc["out"], F.substr(text, acc["at"] + 1, F.length(text))))
-    marked = docs.withColumn("__found", F.coalesce(found, F.array().cast(SPANS)))
-    return marked.withColumn(text_col, F.when(F.size("__found") > 0, done).otherwise(text)).drop("__found")
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
+    done = F.aggregate(taken, start, step, lambda acc: F.concat(F.array_join(acc["out"], ""), F.substr(text, acc["at"] + 1, F.length(text))))
+    masked = F.when(F.size("found") > 0, done).otherwise(text)
+    return marked.select(*(masked.alias(c) if c == text_col else F.col(f"row.`{c}`").alias(c) for c in docs.columns))
