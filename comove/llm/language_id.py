@@ -226,15 +226,21 @@ def _calibrate(model: Model, texts: pa.Array, langs: list[str]) -> Model:
     return model
 
 
+def chosen(rows: DataFrame, sizes: dict[str, int], id_col: str, lang_col: str, max_docs: int = MAX_DOCS) -> DataFrame:
+    """About ``max_docs`` rows of each language (all of a smaller one), by a hash of the id
+    against a share of 2^62, which no table is large enough to round to nothing."""
+    lot = F.pmod(F.xxhash64(F.col(id_col).cast("long")), F.lit(1 << 62))
+    share = F.lit(0).cast("long")
+    for lang, n in sizes.items():
+        share = F.when(F.col(lang_col).cast("string") == lang, F.lit(max(1, (1 << 62) * min(max_docs, n) // n)).cast("long")).otherwise(share)
+    return rows.where(lot < share)
+
+
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_docs: int = MAX_DOCS) -> Model:
     """Models and calibration from training rows with a language and a text."""
     rows = docs.where(in_training(F.col(id_col)) & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
     sizes = {r["lang"]: r["n"] for r in rows.groupBy(F.col(lang_col).cast("string").alias("lang")).agg(F.count("*").alias("n")).collect()}
-    lot = F.pmod(F.xxhash64(F.col(id_col).cast("long")), F.lit(1_000_000))
-    share = F.lit(0)
-    for lang, n in sizes.items():
-        share = F.when(F.col(lang_col) == lang, F.lit(int(1_000_000 * min(1.0, max_docs / n)))).otherwise(share)
-    own = rows.where(lot < share).select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).cast("string").alias("text"), (lot % 5 == 4).alias("held"))
+    own = chosen(rows, sizes, id_col, lang_col, max_docs).select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).cast("string").alias("text"), (F.pmod(F.xxhash64(F.col(id_col).cast("long")), F.lit(5)) == 4).alias("held"))
     counted = own.where("not held").select("lang", "text").mapInArrow(_count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")).toArrow()
     counts = {}
     names, grams, many = np.array(counted["lang"].to_pylist(), object), counted["gram"].to_numpy().view(np.uint64), counted["n"].to_numpy()
