@@ -28,10 +28,12 @@ from math import comb
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import textkernel as tk
-from .stage import materialise
+from .stage import materialise, row_key
 
 SHINGLE, PERCENT = 5, 85
 COORDINATES, POSTED, JOIN_LEADER = 64, 32, 48
@@ -98,8 +100,8 @@ def _sign(k: int):
                 for i, r in enumerate(full.tolist()):
                     packed[r] = signature[i].tobytes()
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(part.lo, rows), pa.array(size.astype(np.int64)), pa.array(d1), pa.array(d2), pa.array(packed, pa.binary())],
-                    names=["doc_id", "n_shingles", "d1", "d2", "signature"],
+                    [batch.column(0).slice(part.lo, rows), batch.column(2).slice(part.lo, rows), pa.array(size.astype(np.int64)), pa.array(d1), pa.array(d2), pa.array(packed, pa.binary())],
+                    names=["doc_id", "row", "n_shingles", "d1", "d2", "signature"],
                 )
 
     return run
@@ -311,38 +313,71 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
     raise RuntimeError("labels did not settle")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """One row per document: doc_id, n_shingles, component_id, kept.
-
-    Defined cases: null, empty and blank texts have no shingles, link with nothing and are
-    their own components; a text of fewer than ``k`` words is one shingle; rows that repeat
-    a doc_id give one row each and count as that one document; an empty table gives an empty result;
-    other columns are ignored, whatever their names.
-    """
+def _groups(docs: DataFrame, id_col: str, text_col: str, k: int, percent: int) -> DataFrame:
+    """(doc_id, row, n_shingles, node, component_id) of every row: its key of id and text,
+    the node of its group, and the least id there. Texts of equal sets are one class, and a
+    class is known by its least id, or by a hash where it has none or another class has the
+    same (documents without an id, or different texts under one)."""
     matches, visit = bounds(percent)
-    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    signed = materialise(texts.mapInArrow(_sign(k), "doc_id long, n_shingles long, d1 long, d2 long, signature binary"), "signatures")
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), row_key(F.col(id_col), F.col(text_col)).alias("row"), F.col(text_col).cast("string").alias("text"))
+    signed = texts.select("doc_id", "text", "row").mapInArrow(_sign(k), "doc_id long, row long, n_shingles long, d1 long, d2 long, signature binary")
+    signed = materialise(signed, "signatures")
     full = signed.where("n_shingles > 0")
-    classes = materialise(full.groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("class_id")), "classes")
-    heads = full.join(classes, ["d1", "d2", "n_shingles"]).where("doc_id = class_id").dropDuplicates(["doc_id"]).select("doc_id", "signature")
+    keys = ["d1", "d2", "n_shingles"]
+    classes = full.groupBy(*keys).agg(F.min("doc_id").alias("least"), F.min("row").alias("least_row"))
+    place = F.row_number().over(W.partitionBy("least").orderBy(*keys))
+    odd = F.col("least").isNull() | (place > 1)
+    classes = materialise(classes.withColumn("class_id", F.when(odd, F.xxhash64(*keys)).otherwise(F.col("least"))), "classes")
+    heads = full.join(classes.select(*keys, "class_id", "least_row"), keys).where("row = least_row").select("class_id", "row", "signature")
+    heads = heads.dropDuplicates(["class_id"]).select(F.col("class_id").alias("doc_id"), "row", "signature")
     heads = materialise(heads, "heads")
     posted = heads.select("doc_id", "signature").mapInArrow(_post, "key long, doc_id long")
     met = posted.groupBy("key").count().where("count > 1")
     shared = posted.join(met, "key").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("count", "key"))).alias("keys"))
     spare = F.size("keys") - (matches - 1)  # values that occur once fill the front of the prefix
     prefix = shared.where(spare > 0).select("doc_id", F.explode(F.slice("keys", 1, spare)).alias("x")).select("doc_id", "x.key")
-    lists = prefix.join(heads, "doc_id").select("key", "doc_id", "signature").repartition("key").sortWithinPartitions("key", "doc_id")
+    lists = prefix.join(heads.drop("row"), "doc_id").select("key", "doc_id", "signature").repartition("key").sortWithinPartitions("key", "doc_id")
     families = lists.mapInArrow(_merge(visit), "doc_id long, leaders array<long>")
-    families = materialise(families.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("leaders"))).alias("leaders")), "families")
-    sets = texts.hint("merge").join(families, "doc_id").select("doc_id", "text", "leaders").mapInArrow(_ship(k), "leader long, doc_id long, shingles binary")
+    families = families.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("leaders"))).alias("leaders"))
+    families = materialise(families.join(heads.select("doc_id", "row"), "doc_id"), "families")
+    sets = texts.select("row", "text").hint("merge").join(families, "row").select("doc_id", "text", "leaders").mapInArrow(_ship(k), "leader long, doc_id long, shingles binary")
     links = sets.repartition("leader").sortWithinPartitions("leader", "doc_id").mapInArrow(_confirm(percent), "a long, b long")
     labels = components(links.where("a <> b"))
-    out = signed.join(classes, ["d1", "d2", "n_shingles"], "left").join(labels.withColumnRenamed("node", "class_id"), "class_id", "left")
-    component = F.coalesce("label", "class_id", "doc_id")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
+    known = classes.join(labels, classes["class_id"] == labels["node"]).select(*keys, "label", "least")
+    lowest = known.groupBy("label").agg(F.min("least").alias("component"))
+    out = signed.select("doc_id", "row", *keys).join(classes.select(*keys, "class_id", "least"), keys, "left")
+    out = out.join(known.select(*keys, "label"), keys, "left").join(lowest, "label", "left")
+    node = F.coalesce("label", "class_id", "row")
+    component = F.when(F.col("label").isNotNull(), F.col("component")).otherwise(F.coalesce("least", "doc_id"))
+    return out.select("doc_id", "row", "n_shingles", node.alias("node"), component.alias("component_id"))
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """One row per document: doc_id, n_shingles, component_id, kept.
+
+    Defined cases: null, empty and blank texts have no shingles, link with nothing and are
+    their own components; a text of fewer than ``k`` words is one shingle; rows that repeat
+    a doc_id give one row each, grouped by their own texts; rows without a doc_id take part,
+    and their component_id is the least id of the group, null if it has none; an empty table
+    gives an empty result; other columns are ignored, whatever their names.
+    """
+    out = _groups(docs, id_col, text_col, k, percent)
+    return out.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
-    """The rows of ``docs`` that are the first of their group, with all their columns."""
-    kept = near_duplicates(docs, id_col, text_col, percent=percent).where("kept").select(F.col("doc_id").alias("__kept")).distinct()
-    return docs.join(kept, F.col(id_col).cast("long") == F.col("__kept"), "left_semi")
+    """One row of each group of near duplicates, with all its columns: the one of least id
+    (rows without an id come last; of equal ids a hash of the text decides, and of rows with
+    equal id and text the order of their other columns).
+
+    Texts without words are their own groups, so each different id keeps its row; an empty
+    table gives an empty result.
+    """
+    groups = _groups(docs, id_col, text_col, SHINGLE, percent)
+    first = groups.groupBy(F.when(F.col("n_shingles") > 0, F.col("node")).alias("node"), F.when(F.col("n_shingles") == 0, F.col("row")).alias("lone"))
+    kept = first.agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row"))["row"].alias("__row"))
+    key = row_key(F.col(id_col), F.col(text_col))
+    own = docs.withColumn("__row", key).join(kept, "__row", "left_semi")
+    others = [F.col(f.name) for f in docs.schema.fields if f.name != text_col and not isinstance(f.dataType, (T.MapType, T.VariantType))]
+    place = F.row_number().over(W.partitionBy("__row").orderBy(*others))
+    return own.withColumn("__place", place).where("__place = 1").select(*(F.col(f"`{c}`") for c in docs.columns))
