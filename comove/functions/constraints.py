@@ -19,11 +19,3 @@ def sign_class(raw: Column, off: Column, p: ClusterParams) -> Column:
     if "direction" not in p.constraints:
         return F.lit(0).cast("int")
     return F.signum(raw if p.direction_basis == "raw" else off).cast("int")
-
-
-def same_direction(a: Column, b: Column) -> Column:
-    return F.signum(a) == F.signum(b)
-
-
-def within_delta(a: Column, b: Column, p: ClusterParams) -> Column:
-    return F.abs(a - b) <= p.delta

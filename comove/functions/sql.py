@@ -10,22 +10,19 @@ from pyspark.sql import functions as F
 
 from ..config import ClusterParams
 from ..operators.kernel import Store, members, pair_masks
+from .sets import WORD
 
 
 class MineComoves:
     """Table function over cells (grp, sid, tpos, v) partitioned by grp and ordered by tpos."""
 
     def __init__(self) -> None:
-        self.store, self.grp, self.t, self.column, self.found, self.width = None, None, None, {}, [], 0
+        self.store, self.grp, self.t, self.column, self.found = None, None, None, {}, []
 
     def _close(self) -> None:
         if self.t is None:
             return
-        self.width = max(self.width, max(self.column) + 1)
-        columns = self.store.columns
-        for i, (at, values) in enumerate(columns):  # a stream met later was missing before
-            columns[i] = (at, values + [None] * (self.width - len(values)))
-        for key, family in self.store.step(self.t, [self.column.get(s) for s in range(self.width)]):
+        for key, family in self.store.step(self.t, [self.column.get(s) for s in range(max(self.column) + 1)]):
             if len(key) >= self.store.p.nc:
                 self.found += [(key, m) for m in family]
 
@@ -52,12 +49,15 @@ def register(spark: SparkSession) -> None:
 
 
 def maximal_groups(p: ClusterParams):
-    """Aggregate over (sid, off) of one pair and direction class: maximal sets as masks."""
+    """Aggregate over (sid, off) of one pair and direction class: maximal sets as masks of
+    one word (62 streams at most; more raise an error)."""
 
     @F.pandas_udf("array<long>")
     def run(sid: pd.Series, off: pd.Series) -> list[int]:
         own = p.with_(constraints=frozenset({"difference"}), gamma=0)
         width = int(sid.max()) + 1
+        if width > WORD:
+            raise ValueError(f"stream ordinal {width - 1} does not fit a mask of {WORD} bits")
         late: list = [None] * width
         for s, o in zip(sid.tolist(), off.tolist(), strict=True):
             late[s] = int(o)

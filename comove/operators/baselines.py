@@ -10,11 +10,14 @@ from pyspark.sql import functions as F
 
 from ..config import ClusterParams
 from . import growth, windows
+from .joins import join
 from .kernel import pair_masks
 
+#: Pruning criteria left on; 'size_only' keeps the one that the cluster definition implies.
 PRESETS = {
     "all": frozenset({"size", "dead_path", "skip_budget", "edge"}),
     "none": frozenset(),
+    "size_only": frozenset({"size"}),
     "no_size": frozenset({"dead_path", "skip_budget", "edge"}),
     "no_dead_path": frozenset({"size", "skip_budget", "edge"}),
     "no_skip_budget": frozenset({"size", "dead_path", "edge"}),
@@ -27,14 +30,22 @@ def unpruned(cells: DataFrame, p: ClusterParams, preset: str = "none") -> DataFr
     return windows.significant(growth.mine(cells, p.with_(pruning=PRESETS[preset])), p)
 
 
+def in_windows(cells: DataFrame, p: ClusterParams, step: int = 1) -> DataFrame:
+    """Each cell once for every full window that holds it, as window_end: at most ``w`` rows
+    a cell, without a join of cells and windows."""
+    span = cells.groupBy("grp").agg(F.min("tpos").alias("a"), F.max("tpos").alias("z"))
+    own = join(cells, span, ["grp"])
+    low, high = F.greatest("tpos", F.col("a") + p.w - 1), F.least(F.col("tpos") + p.w - 1, F.col("z"))
+    low = low + F.pmod(F.col("a") + p.w - 1 - low, F.lit(step))
+    return own.where(low <= high).withColumn("window_end", F.explode(F.sequence(low, high, F.lit(step)))).drop("a", "z")
+
+
 def recluster(cells: DataFrame, p: ClusterParams, step: int = 1) -> DataFrame:
     """Each window mined on its own, nothing shared: patterns with window_end."""
-    ends = windows.ends(cells, p, step)
-    own = cells.join(ends, "grp").where((F.col("tpos") <= F.col("window_end")) & (F.col("tpos") > F.col("window_end") - p.w))
-    apart = own.select(F.concat_ws("\u0001", "grp", "window_end").alias("grp"), "sid", "tpos", "v")
+    apart = in_windows(cells, p, step).select(F.to_json(F.struct("grp", "window_end")).alias("grp"), "sid", "tpos", "v")
     found = windows.significant(growth.mine(apart, p), p)
-    name = F.split("grp", "\u0001")
-    return found.withColumn("window_end", name[1].cast("int")).withColumn("grp", name[0])
+    name = F.from_json("grp", "grp string, window_end int")
+    return found.withColumn("__name", name).withColumn("window_end", F.col("__name.window_end")).withColumn("grp", F.col("__name.grp")).drop("__name")
 
 
 def static_window(cells: DataFrame, end: int, p: ClusterParams) -> DataFrame:
@@ -70,8 +81,7 @@ def implied_models(clusters: DataFrame, checked: DataFrame) -> DataFrame:
 def window_vectors(cells: DataFrame, p: ClusterParams, step: int = 1, centred: bool = False) -> DataFrame:
     """(grp, window_end, sid, features): the readings of streams complete in a window, as
     differences to the window's first reading if ``centred``."""
-    own = cells.join(windows.ends(cells, p, step), "grp").where((F.col("tpos") <= F.col("window_end")) & (F.col("tpos") > F.col("window_end") - p.w))
-    rows = own.groupBy("grp", "window_end", "sid").agg(F.array_sort(F.collect_list(F.struct("tpos", "v"))).alias("x")).where(F.size("x") == p.w)
+    rows = in_windows(cells, p, step).groupBy("grp", "window_end", "sid").agg(F.array_sort(F.collect_list(F.struct("tpos", "v"))).alias("x")).where(F.size("x") == p.w)
     base = F.col("x")[0]["v"] if centred else F.lit(0)
     return rows.select("grp", "window_end", "sid", F.transform("x", lambda e: (e["v"] - base).cast("double")).alias("features"))
 
@@ -91,6 +101,25 @@ def kmeans_window(cells: DataFrame, p: ClusterParams, end: int, clusters: int, s
     return model.transform(rows).select("grp", "window_end", "sid", F.col("prediction").cast("int").alias("label"))
 
 
+def kmeans_windows(cells: DataFrame, p: ClusterParams, clusters: int, rounds: int = 10, centred: bool = False) -> DataFrame:
+    """The same for every full window of every group, in one job: (grp, window_end, sid,
+    label). Seeds are the streams of the first ordinals; a window is one task's work."""
+    import numpy as np
+    import pandas as pd
+
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        rows = rows.sort_values("sid")
+        x = np.stack(rows["features"].to_list())
+        centres = np.unique(x, axis=0)[:clusters] if len(np.unique(x, axis=0)) <= clusters else x[:clusters].copy()
+        label = np.zeros(len(x), int)
+        for _ in range(rounds):
+            label = ((x[:, None, :] - centres[None]) ** 2).sum(2).argmin(1)
+            centres = np.stack([x[label == c].mean(0) if (label == c).any() else centres[c] for c in range(len(centres))])
+        return pd.DataFrame({"grp": key[0], "window_end": key[1], "sid": rows["sid"], "label": label})
+
+    return window_vectors(cells, p, 1, centred).groupBy("grp", "window_end").applyInPandas(run, "grp string, window_end int, sid int, label int")
+
+
 def exhaustive(columns: list[tuple[int, list]], p: ClusterParams) -> set[tuple[tuple[int, ...], int]]:
     """All maximal (time key, mask) of at least nc positions and nr streams that span less
     than w, by trying every key and every stream set. For small inputs."""
@@ -107,10 +136,15 @@ def exhaustive(columns: list[tuple[int, list]], p: ClusterParams) -> set[tuple[t
     return out
 
 
-def moving_correlation(cells: DataFrame, p: ClusterParams) -> DataFrame:
-    """Correlation of each pair of streams over the last w positions, and local mean and
-    deviation: what a correlation-based grouping would look at."""
-    run = W.partitionBy("grp", "sid").orderBy("tpos").rangeBetween(-(p.w - 1), 0)
-    return cells.select("grp", "sid", "tpos", F.avg("v").over(run).alias("mean"), F.stddev_pop("v").over(run).alias("deviation"), F.corr("tpos", "v").over(run).alias("trend"))
-
-
+def moving_correlation(cells: DataFrame, p: ClusterParams, step: int = 1) -> DataFrame:
+    """(grp, window_end, s1, s2, n, r): correlation of each pair of streams over all positions
+    of a window that both have, what a grouping by whole-window similarity looks at. From
+    integer sums, so the order of rows does not matter; null where a stream is constant."""
+    own = in_windows(cells, p, step)
+    first = own.select("grp", "window_end", "tpos", F.col("sid").alias("s1"), F.col("v").cast("decimal(19,0)").alias("x"))
+    second = own.select("grp", "window_end", "tpos", F.col("sid").alias("s2"), F.col("v").cast("decimal(19,0)").alias("y"))
+    both = join(first, second, ["grp", "window_end", "tpos"]).where("s1 < s2")
+    sums = both.groupBy("grp", "window_end", "s1", "s2").agg(F.count("*").alias("n"), *(F.sum(e).cast("double").alias(c) for c, e in {"sx": F.col("x"), "sy": F.col("y"), "sxx": F.col("x") * F.col("x"), "syy": F.col("y") * F.col("y"), "sxy": F.col("x") * F.col("y")}.items()))
+    n, vx, vy = F.col("n"), F.col("n") * F.col("sxx") - F.col("sx") * F.col("sx"), F.col("n") * F.col("syy") - F.col("sy") * F.col("sy")
+    r = (n * F.col("sxy") - F.col("sx") * F.col("sy")) / F.sqrt(vx * vy)
+    return sums.select("grp", "window_end", "s1", "s2", "n", F.when((vx > 0) & (vy > 0), F.round(r, 6)).alias("r"))

@@ -19,7 +19,7 @@ def check_clusters(clusters: DataFrame, cells: DataFrame, p: ClusterParams) -> D
     b = grid.withColumnRenamed("tpos", "t2").withColumnRenamed("v", "v2")
     both = a.join(b, ["grp", "times", "streams", "sid"]).where("t1 < t2")
     raw = F.col("v2") - F.col("v1")
-    off = F.when(F.abs(raw) > p.gamma, raw).otherwise(0)
+    off = F.when(F.abs(raw) > p.gamma, raw).when(raw.isNotNull(), 0)
     basis = raw if p.direction_basis == "raw" else off
     per = both.groupBy("grp", "times", "streams", "t1", "t2").agg((F.max(off) - F.min(off)).alias("spread"), F.count_distinct(F.signum(basis)).alias("signs"), F.sum(F.when(raw.isNull(), 1).otherwise(0)).alias("gaps"))
     count = lambda c: F.sum(F.when(c, 1).otherwise(0)).cast("long")

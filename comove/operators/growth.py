@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from ..config import ClusterParams
 from ..functions import sets
+from .joins import join
 from .lineage import materialise
 
 
@@ -26,7 +27,7 @@ def maximal_only(patterns: DataFrame, p: ClusterParams) -> DataFrame:
     if p.keep_dominated:
         return patterns.distinct()
     family = patterns.groupBy("grp", "tkey").agg(F.collect_set("mask").alias("family"))
-    return family.select("grp", "tkey", F.explode(sets.drop_dominated(F.col("family"))).alias("mask"))
+    return family.select("grp", "tkey", F.explode(sets.drop_dominated(F.col("family"), sets.is_wide(patterns))).alias("mask"))
 
 
 def _shape(patterns: DataFrame) -> DataFrame:
@@ -40,27 +41,35 @@ def seed(groups: DataFrame, p: ClusterParams) -> DataFrame:
 
 def next_level(level: DataFrame, groups: DataFrame, k: int, p: ClusterParams) -> DataFrame:
     """Patterns of ``k + 1`` positions from those of ``k``."""
+    wide = sets.is_wide(level)
     tail = level.select(F.col("grp"), F.slice("tkey", 2, k - 1).alias("middle"), F.col("tkey").alias("prefix"), F.col("first"), F.col("mask").alias("m1"))
     head = level.select(F.col("grp"), F.slice("tkey", 1, k - 1).alias("middle"), F.col("last"), F.col("mask").alias("m2"))
-    both = tail.join(head, ["grp", "middle"]).where((F.col("last") - F.col("first") <= p.w - 1) & (F.col("last") - F.col("first") - k <= p.budget))
-    both = both.withColumn("m", F.col("m1").bitwiseAND(F.col("m2"))).where(F.bit_count("m") >= p.least)
+    both = join(tail, head, ["grp", "middle"]).where((F.col("last") - F.col("first") <= p.w - 1) & (F.col("last") - F.col("first") - k <= p.budget))
+    both = both.withColumn("m", sets.both(F.col("m1"), F.col("m2"), wide)).where(sets.size(F.col("m"), wide) >= p.least)
     outer = groups.select("grp", F.col("t1").alias("first"), F.col("t2").alias("last"), F.col("mask").alias("m3"))
-    grown = both.join(outer, ["grp", "first", "last"]).withColumn("mask", F.col("m").bitwiseAND(F.col("m3"))).where(F.bit_count("mask") >= p.least)
+    grown = join(both, outer, ["grp", "first", "last"]).withColumn("mask", sets.both(F.col("m"), F.col("m3"), wide)).where(sets.size(F.col("mask"), wide) >= p.least)
     grown = grown.select("grp", F.array_append("prefix", F.col("last")).alias("tkey"), "mask")
     return _shape(maximal_only(grown, p))
 
 
 def grow_levels(groups: DataFrame, p: ClusterParams, max_level: int | None = None) -> DataFrame:
-    """All patterns (grp, tkey, first, second, last, k, mask) within the skip budget."""
+    """All patterns (grp, tkey, first, second, last, k, mask) within the skip budget.
+
+    Null groups are a group like others. A level is written once and its rows are counted
+    from the file footers; ``p.max_entries`` bounds the patterns of one level per group and
+    window length of positions, as it does in the kernel, and raises instead of cutting."""
     groups = materialise(groups, "pair-groups")
     level = materialise(seed(groups, p), "level-2")
     levels, k = [level], 2
     while k < min(p.w, max_level or p.w):
         level = materialise(next_level(level, groups, k, p), f"level-{k + 1}")
-        if level.isEmpty():
+        n = level.count()
+        if not n:
             break
-        if level.count() > p.max_entries:
-            raise RuntimeError(f"level {k + 1} has over {p.max_entries} patterns; lower delta or raise nr, nc or max_entries")
+        if n > p.max_entries:  # only then is it worth asking per window
+            most = level.groupBy("grp", F.floor(F.col("last") / p.w)).count().agg(F.max("count")).first()[0]
+            if most > p.max_entries:
+                raise RuntimeError(f"level {k + 1} has over {p.max_entries} patterns in a window; lower delta or raise nr, nc or max_entries")
         levels.append(level)
         k += 1
     out = levels[0]
@@ -73,4 +82,4 @@ def mine(cells: DataFrame, p: ClusterParams) -> DataFrame:
     """All patterns of ``cells`` by the relational engine."""
     from . import pairs
 
-    return grow_levels(pairs.pair_groups(pairs.pair_offsets(cells, p), p), p)
+    return grow_levels(pairs.pair_groups(pairs.pair_offsets(cells, p), p, sets.words_for(cells)), p)

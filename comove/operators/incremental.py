@@ -2,7 +2,8 @@
 
 A pattern spans fewer than ``w`` positions, so a chunk that also gets the last ``w - 1``
 columns before it finds every pattern that ends in it. One shuffle on (group, chunk) moves
-the columns; no task holds more than a chunk and one window's store.
+the columns; no task holds more than a chunk and one window's store. Any number of streams,
+null groups included; rows without a position are not placed anywhere.
 """
 
 from __future__ import annotations
@@ -10,72 +11,116 @@ from __future__ import annotations
 from dataclasses import asdict
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..config import ClusterParams
-from .kernel import Store, members
+from .kernel import Counters, Store, members
 
-CHUNK = 256
+CHUNK_WINDOWS = 4  # windows a chunk is long, by default
+ALL = 1 << 30  # one chunk: counters of a run that is not cut
 PATTERN_SCHEMA = "grp string, tkey array<int>, streams array<int>, first int, second int, last int, k int"
+COUNTERS = list(asdict(Counters()))
 
 
-def chunked(columns: DataFrame, p: ClusterParams, chunk: int = CHUNK) -> DataFrame:
+def chunked(columns: DataFrame, p: ClusterParams, chunk: int | None = None) -> DataFrame:
     """Columns with the chunks they go to (their own, and the next one if near its start)."""
+    chunk = CHUNK_WINDOWS * p.w if chunk is None else chunk
     if chunk < p.w - 1:
         raise ValueError("a chunk must hold w - 1 positions at least")
     own = F.floor(F.col("tpos") / chunk).cast("int")
     here = F.array(own, F.when(F.pmod("tpos", F.lit(chunk)) > chunk - p.w, own + 1))
-    return columns.select("grp", "tpos", "vals", F.explode(F.filter(here, lambda c: c.isNotNull())).alias("chunk"))
+    return columns.select("*", F.explode(F.filter(here, lambda c: c.isNotNull())).alias("chunk"))
 
 
-def replay(columns: DataFrame, p: ClusterParams, chunk: int = CHUNK) -> DataFrame:
+def _columns(rows: pd.DataFrame):
+    """(position, readings) in order; a missing reading is None."""
+    for t, values in sorted(zip(rows["tpos"].tolist(), rows["vals"].tolist(), strict=True), key=lambda x: x[0]):
+        yield int(t), [None if v is None or v != v else int(v) for v in values]
+
+
+def replay(columns: DataFrame, p: ClusterParams, chunk: int | None = None) -> DataFrame:
     """All patterns (``PATTERN_SCHEMA``, one row a stream set) by expire, admit and prune."""
+    chunk = CHUNK_WINDOWS * p.w if chunk is None else chunk
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         grp, own = key
         store, out = Store(p), []
-        for t, values in sorted(zip(rows["tpos"].tolist(), rows["vals"].tolist(), strict=True), key=lambda x: x[0]):
-            for tkey, family in store.step(int(t), [None if v is None or v != v else int(v) for v in values]):
+        for t, values in _columns(rows):
+            for tkey, family in store.step(t, values):
                 if tkey[-1] // chunk == own:
                     out += [(grp, list(tkey), members(m), tkey[0], tkey[1], tkey[-1], len(tkey)) for m in family]
         return pd.DataFrame(out, columns=["grp", "tkey", "streams", "first", "second", "last", "k"])
 
-    return chunked(columns, p, chunk).groupBy("grp", "chunk").applyInPandas(run, PATTERN_SCHEMA)
+    return chunked(columns, p, chunk).select("grp", "chunk", "tpos", "vals").groupBy("grp", "chunk").applyInPandas(run, PATTERN_SCHEMA)
+
 
+def sweep(columns: DataFrame, runs: list[ClusterParams], only: Column | None = None, chunk: int | None = None) -> DataFrame:
+    """Clusters and work of many parameter settings over the same columns, in one job:
+    (i, n_keys, n_clusters, longest, seconds, and the work counters) of setting ``i``.
 
-def work(columns: DataFrame, p: ClusterParams, chunk: int = CHUNK) -> DataFrame:
-    """Work counters of a replay, one row a group."""
-    names = list(asdict(Store(p).work))
+    The columns are computed once and dealt to one task a (group, chunk, setting); ``only``
+    restricts columns to settings (a boolean over their own columns and ``i``). ``seconds`` is
+    the time in the kernel. Counters of runs in several chunks count the overlap again; with
+    ``chunk=ALL`` they are those of one uninterrupted run.
+    """
+    longest = max(p.w for p in runs)
+    chunk = CHUNK_WINDOWS * longest if chunk is None else chunk
+    dealt = chunked(columns, runs[[p.w for p in runs].index(longest)], chunk)
+    dealt = dealt.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(len(runs) - 1))))
+    dealt = dealt if only is None else dealt.where(only)
+
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        import time
+
+        _, own, i = key
+        store, keys, n, longest = Store(runs[i]), 0, 0, 0
+        began = time.perf_counter()
+        for t, values in _columns(rows):
+            for tkey, family in store.step(t, values):
+                if len(tkey) >= runs[i].nc and tkey[-1] // chunk == own:
+                    good = sum(m.bit_count() >= runs[i].nr for m in family)
+                    keys, n, longest = keys + (good > 0), n + good, max(longest, len(tkey) * (good > 0))
+        return pd.DataFrame([(i, keys, n, longest, time.perf_counter() - began, *asdict(store.work).values())], columns=["i", "n_keys", "n_clusters", "longest", "seconds", *COUNTERS])
+
+    fields = "i int, n_keys long, n_clusters long, longest long, seconds double, " + ", ".join(f"{c} long" for c in COUNTERS)
+    made = dealt.select("grp", "chunk", "i", "tpos", "vals").groupBy("grp", "chunk", "i").applyInPandas(run, fields)
+    return made.groupBy("i").agg(*(F.sum(c).alias(c) for c in ("n_keys", "n_clusters")), F.max("longest").alias("longest"), F.sum("seconds").alias("seconds"), *((F.max if c == "peak" else F.sum)(c).alias(c) for c in COUNTERS))
+
+
+def work(columns: DataFrame, p: ClusterParams) -> DataFrame:
+    """Work counters of one uninterrupted run, one row a group."""
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         store = Store(p)
-        for t, values in sorted(zip(rows["tpos"].tolist(), rows["vals"].tolist(), strict=True), key=lambda x: x[0]):
-            store.step(int(t), [None if v is None or v != v else int(v) for v in values])
-        return pd.DataFrame([(key[0], *asdict(store.work).values())], columns=["grp", *names])
+        for t, values in _columns(rows):
+            store.step(t, values)
+        return pd.DataFrame([(key[0], *asdict(store.work).values())], columns=["grp", *COUNTERS])
 
-    made = chunked(columns, p, chunk).groupBy("grp", "chunk").applyInPandas(run, "grp string, " + ", ".join(f"{n} long" for n in names))
-    return made.groupBy("grp").agg(*(F.sum(n).alias(n) for n in names))
+    return columns.select("grp", "tpos", "vals").groupBy("grp").applyInPandas(run, "grp string, " + ", ".join(f"{n} long" for n in COUNTERS))
 
 
-def stores(columns: DataFrame, p: ClusterParams) -> DataFrame:
-    """(grp, window_end, tkey, streams): the store after every column, as maintained. For
-    groups that fit one task (initialisation and the incremental phase step by step)."""
+def stores(columns: DataFrame, p: ClusterParams, chunk: int | None = None) -> DataFrame:
+    """(grp, window_end, tkey, streams): the store after every column, as maintained, from the
+    first column on (the initialisation phase) and through the incremental phase."""
+    chunk = CHUNK_WINDOWS * p.w if chunk is None else chunk
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         store, out = Store(p), []
-        for t, values in sorted(zip(rows["tpos"].tolist(), rows["vals"].tolist(), strict=True), key=lambda x: x[0]):
-            store.step(int(t), [None if v is None or v != v else int(v) for v in values])
-            out += [(key[0], int(t), list(k), members(m)) for k, family in store.entries.items() for m in family]
+        for t, values in _columns(rows):
+            store.step(t, values)
+            if t // chunk == key[1]:
+                out += [(key[0], t, list(k), members(m)) for k, family in store.entries.items() for m in family]
         return pd.DataFrame(out, columns=["grp", "window_end", "tkey", "streams"])
 
-    return columns.groupBy("grp").applyInPandas(run, "grp string, window_end int, tkey array<int>, streams array<int>")
+    return chunked(columns, p, chunk).select("grp", "chunk", "tpos", "vals").groupBy("grp", "chunk").applyInPandas(run, "grp string, window_end int, tkey array<int>, streams array<int>")
 
 
 def as_masks(patterns: DataFrame) -> DataFrame:
-    """Kernel patterns in the relational form (62 streams at most)."""
+    """Kernel patterns in the relational form of one word (62 streams at most)."""
     from ..functions import sets
 
-    return patterns.withColumn("mask", sets.mask_of(F.col("streams"))).drop("streams")
-
-
+    top = F.array_max("streams")
+    fits = F.when(top < sets.WORD, F.lit(0).cast("long")).otherwise(F.raise_error(F.concat(F.lit("stream ordinal "), top, F.lit(" does not fit one word"))).cast("long"))
+    mask = F.aggregate("streams", fits, lambda acc, i: acc.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), i)))
+    return patterns.withColumn("mask", mask).drop("streams")

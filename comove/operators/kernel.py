@@ -1,7 +1,9 @@
 """Incremental maintenance of one group's pattern store, column by column.
 
-Stream sets are Python integers, so any number of streams fits. The growth graph is never
-stored: an edge is a first pair that some entry has, kept as a count.
+Stream sets are Python integers, so any number of streams fits. Pair groups of a new column
+with all columns of the window come from one sort of the offset matrix. The growth graph is
+never stored: an edge is a first pair that some entry has, kept as a count. Entries are
+indexed by their first position and by their first pair.
 """
 
 from __future__ import annotations
@@ -9,35 +11,60 @@ from __future__ import annotations
 from collections import defaultdict, deque
 from dataclasses import dataclass, field
 
+import numpy as np
+
 from ..config import ClusterParams
 
 Key = tuple[int, ...]
+_NONE = np.zeros(0, np.int64)
+
+
+def _column(values: list, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """Readings and whether they are there, ``width`` of each."""
+    known = np.zeros(width, bool)
+    known[: len(values)] = [v is not None for v in values]
+    out = np.zeros(width, np.int64)
+    out[: len(values)] = [0 if v is None else v for v in values]
+    return out, known
+
+
+def _intervals(off: np.ndarray, sid: np.ndarray, p: ClusterParams) -> list[int]:
+    """Maximal sets of streams (ascending by offset) whose offsets lie within delta."""
+    union = [0]
+    for s in sid.tolist():
+        union.append(union[-1] | 1 << s)
+    if "difference" not in p.constraints:
+        return [union[-1]]
+    end = np.searchsorted(off, off + p.delta, "right")
+    lo = np.flatnonzero(np.concatenate([[True], end[1:] > end[:-1]]))  # ends later than the one before
+    return [union[b] ^ union[a] for a, b in zip(lo.tolist(), end[lo].tolist(), strict=True)]
+
+
+def families(early: np.ndarray, known: np.ndarray, values: np.ndarray, present: np.ndarray, p: ClusterParams) -> list[list[int]]:
+    """Maximal stream sets of a new column with each row of ``early``, of ``p.least`` at least."""
+    raw = values[None, :] - early
+    off = np.where(np.abs(raw) > p.gamma, raw, 0)
+    basis = raw if p.direction_basis == "raw" else off
+    sign = np.sign(basis) if "direction" in p.constraints else np.zeros_like(basis)
+    sign = np.where(known & present[None, :], sign, 2)  # missing ones last
+    order = np.lexsort((off, sign), axis=1)
+    sign, off = np.take_along_axis(sign, order, 1), np.take_along_axis(off, order, 1)
+    cuts = np.stack([(sign < c).sum(1) for c in (-1, 0, 1, 2)], axis=1)
+    out = []
+    for i, (a, b, c, d) in enumerate(cuts.tolist()):
+        found: list[int] = []
+        for lo, hi in ((a, b), (b, c), (c, d)):
+            if hi - lo >= p.least:
+                found += _intervals(off[i, lo:hi], order[i, lo:hi], p)
+        out.append([m for m in found if m.bit_count() >= p.least])
+    return out
 
 
 def pair_masks(early: list, late: list, p: ClusterParams) -> list[int]:
     """Maximal stream sets of two columns (None: missing)."""
-    classes: dict[int, list[tuple[int, int]]] = defaultdict(list)
-    for sid, (a, b) in enumerate(zip(early, late, strict=True)):
-        if a is None or b is None:
-            continue
-        raw = b - a
-        off = raw if abs(raw) > p.gamma else 0
-        basis = raw if p.direction_basis == "raw" else off
-        classes[(basis > 0) - (basis < 0) if "direction" in p.constraints else 0].append((off, sid))
-    out = []
-    for members in classes.values():
-        members.sort()
-        if "difference" not in p.constraints:
-            out.append(sum(1 << sid for _, sid in members))
-            continue
-        hi, reach = 0, 0
-        for lo, (off, _) in enumerate(members):
-            while hi < len(members) and members[hi][0] <= off + p.delta:
-                hi += 1
-            if hi > reach:  # ends later than the interval before: maximal
-                out.append(sum(1 << sid for _, sid in members[lo:hi]))
-                reach = hi
-    return [m for m in out if m.bit_count() >= p.least]
+    a, known = _column(early, max(len(early), len(late)))
+    b, present = _column(late, max(len(early), len(late)))
+    return families(a[None, :], known[None, :], b, present, p)[0]
 
 
 def meet(a: list[int], b: list[int], p: ClusterParams) -> list[int]:
@@ -59,6 +86,7 @@ class Counters:
     pruned_size: int = 0
     pruned_budget: int = 0
     pruned_later: int = 0
+    edges_dropped: int = 0
     stored: int = 0
     peak: int = 0
 
@@ -67,52 +95,77 @@ def _tally() -> dict[int, int]:
     return defaultdict(int)
 
 
+def _index() -> dict[int, set[Key]]:
+    return defaultdict(set)
+
+
 @dataclass
 class Store:
-    """State of one group: entries by time key, first pairs, and the window's columns."""
+    """State of one group: entries by time key, both indexes, and the window's columns."""
 
     p: ClusterParams
     entries: dict[Key, list[int]] = field(default_factory=dict)
-    by_first: dict[int, set[Key]] = field(default_factory=lambda: defaultdict(set))
+    by_first: dict[int, dict[int, set[Key]]] = field(default_factory=lambda: defaultdict(_index))
     edges: dict[int, dict[int, int]] = field(default_factory=lambda: defaultdict(_tally))
     columns: deque = field(default_factory=deque)
     work: Counters = field(default_factory=Counters)
+    width: int = 0
 
     def _put(self, key: Key, family: list[int]) -> None:
         self.entries[key] = family
-        self.by_first[key[0]].add(key)
+        self.by_first[key[0]][key[1]].add(key)
         self.edges[key[1]][key[0]] += 1
 
     def _drop(self, key: Key) -> None:
         del self.entries[key]
-        self.by_first[key[0]].discard(key)
+        pairs = self.by_first[key[0]]
+        pairs[key[1]].discard(key)
+        if not pairs[key[1]]:
+            del pairs[key[1]]
         here = self.edges[key[1]]
         here[key[0]] -= 1
         if not here[key[0]]:
             del here[key[0]]
+            self.work.edges_dropped += 1
+
+    def lookup(self, first: int, second: int | None = None) -> dict[Key, list[int]]:
+        """Entries by their first position, or by their first pair of positions."""
+        pairs = self.by_first.get(first, {})
+        keys = pairs.get(second, set()) if second is not None else set().union(*pairs.values())
+        return {key: self.entries[key] for key in sorted(keys)}
 
     def expire(self, end: int) -> None:
         """Forget what starts before the window that ends at ``end``."""
         while self.columns and self.columns[0][0] <= end - self.p.w:
-            gone, _ = self.columns.popleft()
-            for key in list(self.by_first.get(gone, ())):
+            gone = self.columns.popleft()[0]
+            for key in self.lookup(gone):
                 self._drop(key)
             self.by_first.pop(gone, None)
 
+    def _widen(self, width: int) -> None:
+        """A stream that is met for the first time was missing before."""
+        if width > self.width:
+            self.columns = deque((t, np.pad(v, (0, width - len(v))), np.pad(k, (0, width - len(k)))) for t, v, k in self.columns)
+            self.width = width
+
+    def _pairs(self, values: np.ndarray, present: np.ndarray) -> dict[int, list[int]]:
+        if not self.columns:
+            return {}
+        made = families(np.stack([v for _, v, _ in self.columns]), np.stack([k for _, _, k in self.columns]), values, present, self.p)
+        self.work.pair_groups += sum(map(len, made))
+        return {s: family for (s, _, _), family in zip(self.columns, made, strict=True) if family}
+
     def admit(self, t: int, values: list) -> list[tuple[Key, list[int]]]:
         """New entries that end at position ``t``."""
         p, made = self.p, []
-        pairs = {}
-        for s, column in self.columns:
-            family = pair_masks(column, values, p)
-            self.work.pair_groups += len(family)
-            if family:
-                pairs[s] = family
+        self._widen(len(values))
+        column = _column(values, self.width)
+        pairs = self._pairs(*column)
         dead_stop, all_edges = "dead_path" in p.pruning, "edge" not in p.pruning
 
         def earlier(node: int) -> list[int]:
             if all_edges:
-                return [s for s, _ in self.columns if s < node]
+                return [s for s, _, _ in self.columns if s < node]
             return sorted(self.edges.get(node, ()))
 
         stack: list[tuple[Key, list[int]]] = []
@@ -124,7 +177,6 @@ class Store:
                 continue
             made.append((key, family))
             stack.append((key, family))
-        found = {key: family for key, family in made}
         while stack:
             key, family = stack.pop()
             for s in earlier(key[0]):
@@ -140,7 +192,6 @@ class Store:
                     grown = meet(meet(family, pair, p), entry, p)
                 if grown:
                     self.work.generated += 1
-                    found[wider] = grown
                     made.append((wider, grown))
                     stack.append((wider, grown))
                 else:
@@ -149,7 +200,7 @@ class Store:
                         stack.append((wider, []))  # goes on along a path that cannot hold anything
         for key, family in made:
             self._put(key, family)
-        self.columns.append((t, values))
+        self.columns.append((t, *column))
         if len(self.entries) > p.max_entries:
             raise RuntimeError(f"over {p.max_entries} entries at position {t}; lower delta or raise nr, nc or max_entries")
         self.work.stored += len(made)
@@ -160,8 +211,9 @@ class Store:
         """Drop entries that no later window can complete."""
         if "skip_budget" not in self.p.pruning:
             return
-        for first, keys in self.by_first.items():
-            for key in [k for k in keys if len(k) + first + self.p.w - 1 - end < self.p.nc]:
+        for first in list(self.by_first):
+            least = self.p.nc - (first + self.p.w - 1 - end)
+            for key in [k for keys in self.by_first[first].values() for k in keys if len(k) < least]:
                 self._drop(key)
                 self.work.pruned_later += 1
 

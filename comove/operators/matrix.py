@@ -20,10 +20,11 @@ def align(readings: DataFrame, position: Column, unit: int = 1, how: str = "mean
 
 
 def stream_ids(cells: DataFrame) -> DataFrame:
-    """``cells`` with sid, the rank of the stream in its group (0 first)."""
+    """``cells`` with sid, the rank of the stream in its group (0 first; null groups and null
+    streams are a group and a stream like others, null first)."""
     ids = cells.select("grp", "stream").distinct()
-    ids = ids.withColumn("sid", F.row_number().over(W.partitionBy("grp").orderBy("stream")) - 1)
-    return cells.join(ids, ["grp", "stream"]).select("grp", "sid", "tpos", "v")
+    ids = ids.select(F.col("grp").alias("g"), F.col("stream").alias("s"), (F.row_number().over(W.partitionBy("grp").orderBy("stream")) - 1).alias("sid"))
+    return cells.join(ids, cells["grp"].eqNullSafe(ids["g"]) & cells["stream"].eqNullSafe(ids["s"])).select("grp", "sid", "tpos", "v")
 
 
 def cumulate(cells: DataFrame) -> DataFrame:
@@ -79,10 +80,25 @@ def fill(cells: DataFrame, policy: str, constant: int = 0, max_gap: int | None =
     return all_cells.withColumn("v", made.cast("long")).where(F.col("v").isNotNull())
 
 
-def to_columns(cells: DataFrame, streams: int) -> DataFrame:
-    """(grp, tpos, vals): one row per position, readings by sid, null where missing."""
-    got = cells.groupBy("grp", "tpos").agg(F.map_from_entries(F.collect_list(F.struct("sid", "v"))).alias("by_sid"))
-    return got.select("grp", "tpos", F.transform(F.sequence(F.lit(0), F.lit(streams - 1)), lambda i: F.try_element_at("by_sid", i)).alias("vals"))
+def width(cells: DataFrame) -> int:
+    """Streams of the largest group, counted from ordinal 0 (one aggregate)."""
+    low, high = cells.agg(F.min("sid"), F.max("sid")).first()
+    if low is not None and low < 0:
+        raise ValueError(f"stream ordinals start at 0, got {low}")
+    return 0 if high is None else high + 1
+
+
+def to_columns(cells: DataFrame, streams: int | None = None) -> DataFrame:
+    """(grp, tpos, vals): one row per position, readings by sid, null where missing.
+
+    ``vals`` has ``streams`` entries, by default as many as the cells ask for; a stream
+    beyond raises an error. Of cells that repeat a (grp, tpos, sid) the largest counts.
+    """
+    streams = width(cells) if streams is None else streams
+    own = cells.repartition("grp", "tpos").groupBy("grp", "tpos", "sid").agg(F.max("v").alias("v"))  # one shuffle for both
+    got = own.groupBy("grp", "tpos").agg(F.map_from_entries(F.collect_list(F.struct("sid", "v"))).alias("by_sid"), F.max("sid").alias("top"))
+    fits = F.when(F.col("top") < streams, F.lit(0)).otherwise(F.raise_error(F.concat(F.lit("stream ordinal "), F.col("top"), F.lit(f" in columns of {streams} streams"))).cast("int"))
+    return got.select("grp", "tpos", F.transform(F.sequence(fits, F.lit(streams - 1)), lambda i: F.try_element_at("by_sid", i)).alias("vals"))
 
 
 def unpivot(columns: DataFrame) -> DataFrame:

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..config import ClusterParams
 from . import windows
+from .joins import join
 
 
 def timed(make: Callable[[], DataFrame], repeats: int = 1, warm_up: bool = True) -> float:
@@ -40,14 +41,14 @@ def store_size(patterns: DataFrame, cells: DataFrame, p: ClusterParams) -> DataF
     own = windows.store(patterns, cells, p)
     sums = own.groupBy("grp", "window_end").agg(F.count_distinct("tkey").alias("n_entries"), F.count("*").alias("n_sets"))
     edges = windows.growth_graph(own).groupBy("grp", "window_end").agg(F.count("*").alias("n_edges"))
-    nodes = cells.select("grp", "tpos").distinct()
-    nodes = nodes.join(sums.select("grp", "window_end"), "grp").where((F.col("tpos") <= F.col("window_end")) & (F.col("tpos") > F.col("window_end") - p.w)).groupBy("grp", "window_end").agg(F.count("*").alias("n_nodes"))
-    return sums.join(edges, ["grp", "window_end"]).join(nodes, ["grp", "window_end"])
+    nodes = cells.select("grp", "tpos").distinct().withColumn("window_end", F.explode(F.sequence("tpos", F.col("tpos") + p.w - 1)))
+    nodes = nodes.groupBy("grp", "window_end").agg(F.count("*").alias("n_nodes"))
+    return join(join(sums, edges, ["grp", "window_end"]), nodes, ["grp", "window_end"])
 
 
 def shape(patterns: DataFrame) -> DataFrame:
     """Clusters by number of streams and of positions, with subtotals (null)."""
-    own = patterns.select(F.bit_count("mask").cast("long").alias("n_streams"), F.col("k").cast("long").alias("n_times"))
+    own = patterns.select(windows.n_streams(patterns).cast("long").alias("n_streams"), F.col("k").cast("long").alias("n_times"))
     area = F.max(F.col("n_streams") * F.col("n_times")).alias("largest_area")
     return own.cube("n_streams", "n_times").agg(F.count("*").alias("n_clusters"), area)
 

@@ -21,19 +21,21 @@ def pair_offsets(cells: DataFrame, p: ClusterParams) -> DataFrame:
     return flat.select("grp", "t1", "t2", "sid", raw.alias("raw"), off.alias("off"), constraints.sign_class(raw, off, p).alias("sgn"))
 
 
-def pair_groups(offsets: DataFrame, p: ClusterParams) -> DataFrame:
-    """(grp, t1, t2, mask): maximal stream sets of each pair.
+def pair_groups(offsets: DataFrame, p: ClusterParams, words: int | None = None) -> DataFrame:
+    """(grp, t1, t2, mask): maximal stream sets of each pair, as masks of ``words`` words
+    (by default as many as the offsets ask for).
 
     Streams of one direction class fit together if the spread of their offsets is at most
     delta, so the maximal sets are the maximal intervals of that length over the sorted
     offsets. An interval is maximal if it ends later than the one that starts before it.
     """
+    words = sets.words_for(offsets) if words is None else words
     own = W.partitionBy("grp", "t1", "t2", "sgn").orderBy("off")
     if "difference" in p.constraints:
         frame = own.rangeBetween(0, p.delta)
-        ends = offsets.select("grp", "t1", "t2", "sgn", "off", F.max("off").over(frame).alias("hi"), F.bit_or(sets.bit(F.col("sid"))).over(frame).alias("mask"))
+        ends = offsets.select("grp", "t1", "t2", "sgn", "off", F.max("off").over(frame).alias("hi"), sets.union(F.col("sid"), words, frame).alias("mask"))
         before = F.lag("hi").over(own)
         made = ends.withColumn("before", before).where(F.col("before").isNull() | (F.col("hi") > F.col("before")))
     else:
-        made = offsets.groupBy("grp", "t1", "t2", "sgn").agg(F.bit_or(sets.bit(F.col("sid"))).alias("mask"))
-    return made.where(F.bit_count("mask") >= p.least).select("grp", "t1", "t2", "mask")
+        made = offsets.groupBy("grp", "t1", "t2", "sgn").agg(sets.union(F.col("sid"), words).alias("mask"))
+    return made.where(sets.size(F.col("mask"), words > 1) >= p.least).select("grp", "t1", "t2", "mask")

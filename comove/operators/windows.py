@@ -7,10 +7,16 @@ from pyspark.sql import functions as F
 
 from ..config import ClusterParams
 from ..functions import sets
+from .joins import join
+
+
+def n_streams(patterns: DataFrame) -> Column:
+    """Streams of a pattern, whose set is a mask or a list."""
+    return F.size("streams") if "streams" in patterns.columns else sets.size(F.col("mask"), sets.is_wide(patterns))
 
 
 def significant(patterns: DataFrame, p: ClusterParams) -> DataFrame:
-    return patterns.where((F.col("k") >= p.nc) & (F.bit_count("mask") >= p.nr))
+    return patterns.where((F.col("k") >= p.nc) & (n_streams(patterns) >= p.nr))
 
 
 def ends(cells: DataFrame, p: ClusterParams, step: int = 1) -> DataFrame:
@@ -22,24 +28,34 @@ def ends(cells: DataFrame, p: ClusterParams, step: int = 1) -> DataFrame:
 def assign(patterns: DataFrame, cells: DataFrame, p: ClusterParams) -> DataFrame:
     """Every pattern once for each full window that holds it, as window_end."""
     span = cells.groupBy("grp").agg(F.min("tpos").alias("a"), F.max("tpos").alias("z"))
-    own = patterns.join(span, "grp")
+    own = join(patterns, span, ["grp"])
     low, high = F.greatest("last", F.col("a") + p.w - 1), F.least(F.col("first") + p.w - 1, "z")
     return own.where(low <= high).withColumn("window_end", F.explode(F.sequence(low, high))).drop("a", "z")
 
 
-def status(end: Column, p: ClusterParams) -> Column:
-    """'significant', 'potential' or 'dead' at a window end (columns first, last, k, mask)."""
-    here = (F.col("last") <= end) & (F.col("first") > end - p.w) & (F.bit_count("mask") >= p.nr)
+def status(patterns: DataFrame, end: Column, p: ClusterParams) -> Column:
+    """'significant', 'potential' or 'dead' at a window end of each pattern."""
+    here = (F.col("last") <= end) & (F.col("first") > end - p.w) & (n_streams(patterns) >= p.nr)
     able = F.col("k") + F.col("first") + p.w - 1 - end >= p.nc
     return F.when(here & (F.col("k") >= p.nc), "significant").when(here & able, "potential").otherwise("dead")
 
 
+def statuses(patterns: DataFrame, cells: DataFrame, p: ClusterParams) -> DataFrame:
+    """Every pattern with its status at each column from its last position to the end of the
+    last window that holds its first one (and one more, where it is dead)."""
+    span = cells.groupBy("grp").agg(F.max("tpos").alias("z"))
+    own = join(patterns, span, ["grp"])
+    until = F.least(F.col("first") + p.w, F.col("z"))
+    own = own.withColumn("window_end", F.explode(F.sequence(F.col("last"), F.greatest("last", until)))).drop("z")
+    return own.withColumn("status", status(patterns, F.col("window_end"), p))
+
+
 def store(patterns: DataFrame, cells: DataFrame, p: ClusterParams) -> DataFrame:
     """The pattern store after each window end: patterns that lie in the window and are
     significant or may still become so."""
     span = cells.groupBy("grp").agg(F.min("tpos").alias("a"), F.max("tpos").alias("z"))
     high = F.least(F.col("first") + p.w - 1, F.col("z"), F.col("k") + F.col("first") + p.w - 1 - p.nc)
-    own = patterns.where(F.bit_count("mask") >= p.nr).join(span, "grp").where(F.col("last") <= high)
+    own = join(patterns.where(n_streams(patterns) >= p.nr), span, ["grp"]).where(F.col("last") <= high)
     return own.withColumn("window_end", F.explode(F.sequence("last", high))).drop("a", "z")
 
 
@@ -55,26 +71,32 @@ def changes(assigned: DataFrame) -> DataFrame:
     own = assigned.groupBy("grp", "tkey", "mask").agg(F.min("window_end").alias("a"), F.max("window_end").alias("z"))
     last = assigned.groupBy("grp").agg(F.max("window_end").alias("final"))
     plus = own.select("grp", F.col("a").alias("window_end"), "tkey", "mask", F.lit("+").alias("change"))
-    minus = own.join(last, "grp").where("z < final").select("grp", (F.col("z") + 1).alias("window_end"), "tkey", "mask", F.lit("-").alias("change"))
+    minus = join(own, last, ["grp"]).where("z < final").select("grp", (F.col("z") + 1).alias("window_end"), "tkey", "mask", F.lit("-").alias("change"))
     return plus.unionByName(minus)
 
 
 def clusters(patterns: DataFrame, *more: str) -> DataFrame:
     """Portable form: times and streams as comma-joined text with their counts."""
-    return patterns.select("grp", *more, F.array_join("tkey", ",").alias("times"), sets.members_text(F.col("mask")).alias("streams"), F.size("tkey").cast("long").alias("n_times"), F.bit_count("mask").cast("long").alias("n_streams"))
+    streams = F.array_join("streams", ",") if "streams" in patterns.columns else sets.members_text(F.col("mask"), sets.is_wide(patterns))
+    return patterns.select("grp", *more, F.array_join("tkey", ",").alias("times"), streams.alias("streams"), F.size("tkey").cast("long").alias("n_times"), n_streams(patterns).cast("long").alias("n_streams"))
 
 
 def report(patterns: DataFrame, mode: str = "all") -> DataFrame:
     """'all' patterns; 'closed': none with the same streams over more positions;
-    'maximal': none within another's streams and positions."""
+    'maximal': none within another's streams and positions.
+
+    A pattern is only compared with those that hold its first two positions: each is posted
+    under every pair of its positions and looked up under its first pair."""
     if mode == "all":
         return patterns
-    a, b = patterns.alias("a"), patterns.select(F.col("grp").alias("g"), F.col("tkey").alias("tk"), F.col("mask").alias("mk"), F.col("first").alias("f"), F.col("last").alias("l"), F.col("k").alias("kk")).alias("b")
-    inside = (F.col("grp") == F.col("g")) & (F.col("kk") >= F.col("k")) & (F.col("f") <= F.col("first")) & (F.col("l") >= F.col("last")) & (F.size(F.array_except("tkey", "tk")) == 0)
+    wide = sets.is_wide(patterns)
+    pairs = F.flatten(F.transform("tkey", lambda x: F.transform(F.filter("tkey", lambda y: y > x), lambda y: F.struct(x.alias("p1"), y.alias("p2")))))
+    a, b = patterns.alias("a"), patterns.select(F.col("grp").alias("g"), F.col("tkey").alias("tk"), F.col("mask").alias("mk"), F.col("last").alias("l"), F.col("k").alias("kk"), F.inline(pairs)).alias("b")
+    inside = F.col("grp").eqNullSafe(F.col("g")) & (F.col("first") == F.col("p1")) & (F.col("second") == F.col("p2")) & (F.col("kk") >= F.col("k")) & (F.col("l") >= F.col("last")) & (F.size(F.array_except("tkey", "tk")) == 0)
     if mode == "closed":
         cond = inside & (F.col("mask") == F.col("mk")) & (F.col("kk") > F.col("k"))
     elif mode == "maximal":
-        cond = inside & (F.col("mask").bitwiseAND(F.col("mk")) == F.col("mask")) & ((F.col("kk") > F.col("k")) | (F.col("mask") != F.col("mk")))
+        cond = inside & sets.within(F.col("mask"), F.col("mk"), wide) & ((F.col("kk") > F.col("k")) | (F.col("mask") != F.col("mk")))
     else:
         raise ValueError(mode)
     return a.join(b, cond, "left_anti")
@@ -84,6 +106,6 @@ def top_clusters(patterns: DataFrame, k: int) -> DataFrame:
     """The ``k`` largest by streams times positions in each group (ties by key and mask)."""
     from pyspark.sql import Window as W
 
-    area = (F.col("k") * F.bit_count("mask")).cast("long")
+    area = (F.col("k") * n_streams(patterns)).cast("long")
     rank = F.row_number().over(W.partitionBy("grp").orderBy(F.col("area").desc(), F.array_join("tkey", ","), "mask"))
     return patterns.withColumn("area", area).withColumn("place", rank).where(F.col("place") <= k)

@@ -1,8 +1,9 @@
 """Stream collections of the given tables, each with the SQL that defines it.
 
 A view gives cells (grp, sid, tpos, v): group, stream ordinal, integer position, integer
-reading. Every view reads its whole tables; where a table has more than 62 streams a group,
-streams are dealt to buckets by their key and a bucket's reading is the mean of its streams.
+reading. Every view reads its whole tables. Views named ``each_...`` have every supplier,
+user, vector or conversation as a stream of its own; the others deal streams to buckets by
+their key, and a bucket's reading is the mean (or running total) of its streams.
 Means are floor(sum / count) of fixed-point integers, so engines agree exactly.
 """
 
@@ -35,9 +36,11 @@ def nation_month(spark: SparkSession, d: str) -> DataFrame:
     return _numbered(matrix.align(own, month(), 100))
 
 
-def nation_month_cum(spark: SparkSession, d: str) -> DataFrame:
+def nation_month_cum(spark: SparkSession, d: str, m: int | None = None) -> DataFrame:
+    """Nations as streams, or with ``m`` as many cities as asked for, customers dealt to them."""
     o, c = load(spark, d, "orders"), load(spark, d, "customer")
-    own = o.join(c, o["o_custkey"] == c["c_custkey"]).select(F.lit("all").alias("grp"), F.col("c_nationkey").alias("stream"), F.col("o_orderdate").alias("ts"), F.col("o_totalprice").alias("value"))
+    stream = F.col("c_nationkey") if m is None else F.col("c_custkey") % m
+    own = o.join(c, o["o_custkey"] == c["c_custkey"]).select(F.lit("all").alias("grp"), stream.alias("stream"), F.col("o_orderdate").alias("ts"), F.col("o_totalprice").alias("value"))
     return matrix.cumulate(_numbered(matrix.align(own, month(), 1, "sum")))
 
 
@@ -104,7 +107,27 @@ def benchmark_words(spark: SparkSession, d: str, m: int = 40) -> DataFrame:
     return _numbered(matrix.align(own.select(F.lit("all").alias("grp"), "stream", "at", F.length("word").cast("double").alias("value")), F.col("at"), 1))
 
 
-VIEWS: dict[str, Callable[..., DataFrame]] = {f.__name__: f for f in (nation_month, nation_month_cum, supplier_month, supplier_month_cum, user_day, user_day_cum, brand_week, segment_priority_month, embedding_dims, conversation_turns, doc_source_lang, page_sizes, benchmark_words)}
+def each_supplier_month(spark: SparkSession, d: str) -> DataFrame:
+    own = load(spark, d, "lineitem").select(F.lit("all").alias("grp"), F.col("l_suppkey").alias("stream"), F.col("l_shipdate").alias("ts"), F.col("l_extendedprice").alias("value"))
+    return matrix.stream_ids(matrix.align(own, month(), 100))
+
+
+def each_user_day(spark: SparkSession, d: str) -> DataFrame:
+    own = load(spark, d, "events").select(F.col("event_type").alias("grp"), F.col("user_id").alias("stream"), "ts", "value")
+    return matrix.stream_ids(matrix.align(own, day(), 100))
+
+
+def each_vector_dim(spark: SparkSession, d: str) -> DataFrame:
+    own = load(spark, d, "embeddings").select(F.col("label").cast("string").alias("grp"), F.col("vec_id").alias("stream"), F.posexplode("embedding").alias("at", "x"))
+    return matrix.stream_ids(matrix.align(own.withColumn("value", F.col("x").cast("double")), F.col("at"), 10000))
+
+
+def each_conversation_turn(spark: SparkSession, d: str) -> DataFrame:
+    own = load(spark, d, "conversations").select(F.lit("all").alias("grp"), F.col("conv_id").alias("stream"), F.col("turn"), F.length("text").cast("double").alias("value"))
+    return matrix.stream_ids(matrix.align(own, F.col("turn"), 1))
+
+
+VIEWS: dict[str, Callable[..., DataFrame]] = {f.__name__: f for f in (each_supplier_month, each_user_day, each_vector_dim, each_conversation_turn, nation_month, nation_month_cum, supplier_month, supplier_month_cum, user_day, user_day_cum, brand_week, segment_priority_month, embedding_dims, conversation_turns, doc_source_lang, page_sizes, benchmark_words)}
 
 _MONTH, _DAY = "year({0}) * 12 + month({0})", "date_diff('day', DATE '1970-01-01', CAST({0} AS DATE))"
 
@@ -131,7 +154,11 @@ def view_sql(name: str, m: int | None = None) -> str:
     b = m or {"embedding_dims": 40, "conversation_turns": 40, "page_sizes": 20, "benchmark_words": 40}.get(name, 30)
     return {
         "nation_month": lambda: _mean(orders, "'all'", "c_nationkey", month_o, "o_totalprice", 100),
-        "nation_month_cum": lambda: _cum(_mean(orders, "'all'", "c_nationkey", month_o, "o_totalprice", 1, "sum")),
+        "nation_month_cum": lambda: _cum(_mean(orders, "'all'", f"c_custkey % {m}" if m else "c_nationkey", month_o, "o_totalprice", 1, "sum")),
+        "each_supplier_month": lambda: _ranked("lineitem", "'all'", "l_suppkey", month_l, "l_extendedprice", 100),
+        "each_user_day": lambda: _ranked("events", "event_type", "user_id", _DAY.format("ts"), "value", 100),
+        "each_vector_dim": lambda: (_ranked("(SELECT CAST(label AS VARCHAR) AS label, vec_id, CAST(unnest(embedding) AS DOUBLE) AS x, unnest(range(len(embedding))) AS dim FROM embeddings)", "label", "vec_id", "dim", "x", 10000)),
+        "each_conversation_turn": lambda: _ranked("conversations", "'all'", "conv_id", "turn", "length(text)"),
         "supplier_month": lambda: _mean("lineitem", "'all'", f"l_suppkey % {b}", month_l, "l_extendedprice", 100),
         "supplier_month_cum": lambda: _cum(_mean("lineitem", "'all'", f"l_suppkey % {b}", month_l, "l_quantity", 1, "sum")),
         "user_day": lambda: _mean("events", "event_type", f"user_id % {b}", _DAY.format("ts"), "value", 100),

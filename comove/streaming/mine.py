@@ -28,9 +28,20 @@ def readings(events: DataFrame, lateness: str, streams: int = 30, unit: int = 10
     return own.where(F.col("value").isNotNull()).select(F.col("event_type").alias("grp"), (F.col("user_id") % streams).cast("int").alias("sid"), "ts", F.floor(F.col("value") * unit + 0.5).cast("long").alias("x"))
 
 
-def mine(rows: DataFrame, p: ClusterParams, bucket_seconds: int, streams: int) -> DataFrame:
+def write_closing(events: DataFrame, folder: str, days: int = 2) -> None:
+    """Two rows of a kind of their own in files of their own, ``days`` and ``days + 1`` after
+    the last event: once they are read the watermark has passed every bucket before them."""
+    last = events.agg(F.max("ts").alias("ts"))
+    for i in (0, 1):
+        row = last.select(F.lit(-1 - i).cast("long").alias("event_id"), (F.col("ts") + F.make_dt_interval(F.lit(days + i))).alias("ts"), F.lit(0).cast("long").alias("user_id"), F.lit("closing").alias("event_type"), F.lit(0.0).alias("value"), F.lit(None).cast("string").alias("props"))
+        row.coalesce(1).write.mode("append").parquet(folder)
+
+
+def mine(rows: DataFrame, p: ClusterParams, bucket_seconds: int, streams: int | None = None) -> DataFrame:
     """New significant clusters (``OUTPUT``, append mode) as columns close; window_end is the
-    closing bucket's number."""
+    closing bucket's number. The last buckets stay open until something later is read (see
+    ``write_closing``). ``streams`` is how many there are at most, any number by default; a
+    stream beyond raises an error."""
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         kept = pickle.loads(state.get[0]) if state.exists else {"p": p, "store": Store(p), "open": {}, "next": None}
@@ -41,6 +52,8 @@ def mine(rows: DataFrame, p: ClusterParams, bucket_seconds: int, streams: int) -
             for b, sid, x in zip(buckets.tolist(), part["sid"].tolist(), part["x"].tolist(), strict=True):
                 if kept["next"] is not None and b < kept["next"]:
                     continue  # a closed column is final
+                if streams is not None and sid >= streams:
+                    raise ValueError(f"stream {sid} of {streams}")
                 cell = kept["open"].setdefault(b, {}).setdefault(sid, [0, 0])
                 cell[0] += x
                 cell[1] += 1
@@ -52,7 +65,7 @@ def mine(rows: DataFrame, p: ClusterParams, bucket_seconds: int, streams: int) -
             if (at + 1) * bucket_seconds > mark:
                 break
             cells = kept["open"].pop(at, {})
-            column = [cells[s][0] // cells[s][1] if s in cells else None for s in range(streams)]
+            column = [_mean(cells[s]) if s in cells else None for s in range(max(cells, default=-1) + 1)]
             for tkey, family in kept["store"].step(at, column):
                 if len(tkey) >= p.nc:
                     out += [(key[0], at, ",".join(map(str, tkey)), ",".join(map(str, members(m))), len(tkey), m.bit_count()) for m in family if m.bit_count() >= p.nr]
@@ -66,6 +79,12 @@ def mine(rows: DataFrame, p: ClusterParams, bucket_seconds: int, streams: int) -
     return rows.groupBy("grp").applyInPandasWithState(step, OUTPUT, "kept binary", "append", GroupStateTimeout.EventTimeTimeout)
 
 
+def _mean(cell: list[int]) -> int:
+    """Sum over count, rounded towards zero as in the batch."""
+    total, n = cell
+    return total // n if total >= 0 else -(-total // n)
+
+
 def run_to_end(clusters: DataFrame, sink: str, checkpoint: str) -> None:
     """Process all files that are there, each batch to its own folder, then stop."""
     from ..sources.tables import idempotent_sink
