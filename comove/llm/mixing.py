@@ -24,7 +24,7 @@ from .stage import materialise
 
 WEIGHTS = (5.0, 2.0, 1.0)
 SHARE, CAP = 1.5, 2.0
-DOCS_PER_BLOCK = 4096
+DOCS_PER_BLOCK = 1024
 SHARD_WORDS, LEAST_SHARDS, SEED = 8_000_000, 16, 20_240_601
 SPREAD_DEPTH = 10  # tree levels after which the nodes are dealt out to many tasks
 WORD = r"[^\x20\x09-\x0D]+"
