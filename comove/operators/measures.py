@@ -76,15 +76,17 @@ def trends(sweep: DataFrame, measure: str) -> DataFrame:
 
 def spark_cost(spark, make: Callable[[], DataFrame]) -> dict[str, float]:
     """Seconds, and shuffle and spill bytes by the status store, of one run."""
-    store = spark.sparkContext._jsc.sc().statusStore()
-    seen = {s.stageId() for s in _stages(store)}
+    seen = {s.stageId() for s in _stages(spark)}
     t = time.perf_counter()
     make().write.format("noop").mode("overwrite").save()
     seconds = time.perf_counter() - t
-    fresh = [s for s in _stages(store) if s.stageId() not in seen]
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    fresh = [s for s in _stages(spark) if s.stageId() not in seen]
     return {"seconds": seconds, "shuffle_bytes": float(sum(s.shuffleWriteBytes() for s in fresh)), "spill_bytes": float(sum(s.diskBytesSpilled() for s in fresh)), "stages": float(len(fresh))}
 
 
-def _stages(store) -> list:
-    found = store.stageList(None)
+def _stages(spark) -> list:
+    gateway = spark.sparkContext._gateway
+    none = gateway.jvm.java.util.ArrayList
+    found = spark.sparkContext._jsc.sc().statusStore().stageList(none(), False, False, gateway.new_array(gateway.jvm.double, 0), none())
     return [found.apply(i) for i in range(found.size())]
