@@ -32,7 +32,7 @@ BASE = {
 }
 PROPOSED = {
     "secret": r"(?i:\b(?:api[_-]?key|access[_-]?key|auth[_-]?token|token|secret|password|passwd|pwd)\b[\x20\x09]*[=:][\x20\x09]*[\"']?)[A-Za-z0-9_/+=.-]{8,}",
-    "local_phone": r"(?<![0-9+)(\x20-])(?<![0-9+][\x20-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[.-][0-9]{4}(?![0-9-])",
+    "local_phone": r"(?<![0-9+.)(-])(?<![0-9+)][\x20-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[.-][0-9]{4}(?![0-9-])",
 }
 KINDS = [*BASE, *PROPOSED]
 LABELERS = ("pattern", "rule", "gazetteer", "context", "border")
