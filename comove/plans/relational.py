@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..sources import views
 from ..sources.tables import load
+from ..streaming import events
 
 Query = Callable[[SparkSession, str], DataFrame]
 CELLS = views.view_sql("nation_month")
@@ -170,7 +171,63 @@ def approximate_scale(s: SparkSession, d: str) -> DataFrame:
     return steps.agg(F.percentile_approx("step", [0.05, 0.5, 0.95], 10_000).alias("q"), F.approx_count_distinct("step").alias("n")).select(F.col("q")[0].alias("q05"), F.col("q")[1].alias("q50"), F.col("q")[2].alias("q95"), "n")
 
 
-MADE = (select_filter, broadcast_join, sort_merge_join, shuffle_hash_join, range_join, as_of_join, semi_join, anti_join, full_outer_join, hash_aggregate, bit_aggregate, cube, rollup, window_functions, moving_sums, top_k, set_operations, text_functions, date_functions, array_functions, json_functions, pivoted, unpivoted, differences, carried, approximate_scale)
+BANDS = ((0, 2_000), (2_000, 4_000), (4_000, 8_000), (8_000, 100_000))
+
+
+def band_join(s: SparkSession, d: str) -> DataFrame:
+    """Values to bands by an inequality: a nested loop against the four rows of a constant."""
+    bands = F.broadcast(s.createDataFrame([(i, a, b) for i, (a, b) in enumerate(BANDS)], "band int, low long, high long"))
+    own = load(s, d, "events").select("event_type", _cents("value").alias("cents"))
+    return own.join(bands, (F.col("cents") >= F.col("low")) & (F.col("cents") < F.col("high"))).groupBy("event_type", "band").agg(F.count("*").alias("n"))
+
+
+def math_functions(s: SparkSession, d: str) -> DataFrame:
+    q = F.col("l_quantity").cast("long")
+    return load(s, d, "lineitem").select("l_orderkey", q.alias("q"), F.sqrt((q * q).cast("double")).cast("long").alias("root"), F.pmod(q, F.lit(7)).alias("rest"), F.bit_count(q).alias("bits"), F.greatest(q, F.lit(25).cast("long")).alias("high"), F.hex(q).alias("hex"), F.sign(q - 25).cast("int").alias("side"))
+
+
+def _micros(df: DataFrame) -> DataFrame:
+    """Times as microseconds since 1970, which do not depend on a time zone."""
+    return df.select(*(F.unix_micros(c).alias(c) if c in ("start", "end") else c for c in df.columns))
+
+
+def stream_tumbling(s: SparkSession, d: str) -> DataFrame:
+    """Daily counts of a stream in update mode, folded to each window's last state."""
+    made, base = events.replayed(s, d)
+    return events.run(events.counts(made, "1 day"), base, "update", ["start", "end", "event_type"]).transform(_micros)
+
+
+def stream_sliding(s: SparkSession, d: str) -> DataFrame:
+    made, base = events.replayed(s, d)
+    return events.run(events.counts(made, "2 days", "1 day"), base, "update", ["start", "end", "event_type"]).transform(_micros)
+
+
+def stream_sessions(s: SparkSession, d: str) -> DataFrame:
+    """Sessions of a stream in append mode; the closing rows end the last ones."""
+    made, base = events.replayed(s, d)
+    events.run(events.sessions(made, "12 hours"), base, "append")
+    return events.run(events.sessions(events.close(s, d, base), "12 hours"), base, "append").where("user_id >= 0").transform(_micros)
+
+
+def stream_static_join(s: SparkSession, d: str) -> DataFrame:
+    made, base = events.replayed(s, d)
+    return events.run(events.with_static(made, load(s, d, "customer")), base, "append")
+
+
+def stream_stream_join(s: SparkSession, d: str) -> DataFrame:
+    made, base = events.replayed(s, d)
+    return events.run(events.followed(made, "view", "purchase", "6 hours"), base, "append")
+
+
+def stream_state(s: SparkSession, d: str) -> DataFrame:
+    """What the daily counts keep after the run: windows that the watermark has not closed."""
+    made, base = events.replayed(s, d)
+    grouped = made.withWatermark("ts", events.LATE).groupBy(F.window("ts", "1 day").alias("window"), "event_type").agg(F.count("*").alias("n"))
+    events.run(grouped.select("event_type", "n", F.col("window.start").alias("start")), base, "update", ["event_type", "start"])
+    return events.state(s, base).select(F.col("key.event_type").alias("event_type"), F.col("key.window.start").alias("start"), F.col("value.count").alias("n")).transform(_micros)
+
+
+MADE = (band_join, math_functions, stream_tumbling, stream_sliding, stream_sessions, stream_static_join, stream_stream_join, stream_state, select_filter, broadcast_join, sort_merge_join, shuffle_hash_join, range_join, as_of_join, semi_join, anti_join, full_outer_join, hash_aggregate, bit_aggregate, cube, rollup, window_functions, moving_sums, top_k, set_operations, text_functions, date_functions, array_functions, json_functions, pivoted, unpivoted, differences, carried, approximate_scale)
 
 
 def queries() -> dict[str, Query]:
@@ -179,7 +236,18 @@ def queries() -> dict[str, Query]:
 
 def oracles() -> dict[str, str]:
     cells = f"(WITH c AS ({CELLS}) SELECT * FROM c)"
+    day = "CAST(date_trunc('day', ts) AS TIMESTAMP)"
+    stamp = lambda x: f"epoch_us({x})"
+    bands = ", ".join(f"({i}, {a}, {b})" for i, (a, b) in enumerate(BANDS))
     made = {
+        "band_join": f"SELECT event_type, band, count(*) AS n FROM (SELECT event_type, {_sql_cents('value')} AS cents FROM events) JOIN (VALUES {bands}) AS b(band, low, high) ON cents >= low AND cents < high GROUP BY 1, 2",
+        "math_functions": "SELECT l_orderkey, CAST(floor(l_quantity) AS BIGINT) AS q, CAST(floor(l_quantity) AS BIGINT) AS root, CAST(floor(l_quantity) AS BIGINT) % 7 AS rest, CAST(bit_count(CAST(floor(l_quantity) AS BIGINT)) AS INTEGER) AS bits, greatest(CAST(floor(l_quantity) AS BIGINT), 25) AS high, hex(CAST(floor(l_quantity) AS BIGINT)) AS hex, CAST(sign(CAST(floor(l_quantity) AS BIGINT) - 25) AS INTEGER) AS side FROM lineitem",
+        "stream_static_join": "SELECT event_id, user_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey",
+        "stream_stream_join": "SELECT a.user_id, a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 6 HOUR",
+        "stream_state": f"SELECT event_type, {stamp(day)} AS start, count(*) AS n FROM events WHERE {day} + INTERVAL 1 DAY > (SELECT max(ts) - INTERVAL 1 HOUR FROM events) GROUP BY 1, 2",
+        "stream_tumbling": f"SELECT {stamp(day)} AS start, {stamp(day + ' + INTERVAL 1 DAY')} AS \"end\", event_type, count(*) AS n FROM events GROUP BY 1, 2, 3",
+        "stream_sliding": f"SELECT {stamp('d')} AS start, {stamp('d + INTERVAL 2 DAY')} AS \"end\", event_type, count(*) AS n FROM (SELECT event_type, {day} - to_days(unnest([0, 1])) AS d FROM events) GROUP BY 1, 2, 3",
+        "stream_sessions": f"SELECT user_id, {stamp('min(ts)')} AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS run FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) <= INTERVAL 12 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, run",
         "select_filter": f"SELECT l_orderkey, l_suppkey, {_sql_cents('l_extendedprice')} AS cents FROM lineitem WHERE l_shipdate BETWEEN '1997-01-01' AND '1997-12-31' AND l_quantity IS NOT NULL",
         "broadcast_join": "SELECT r_name, n_name, count(*) AS n_customers FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1, 2",
         "sort_merge_join": f"SELECT o_orderpriority, count(*) AS n, CAST(sum({_sql_cents('l_extendedprice')}) AS BIGINT) AS cents FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1",

@@ -33,7 +33,7 @@ def write_closing(events: DataFrame, folder: str, days: int = 2) -> None:
     the last event: once they are read the watermark has passed every bucket before them."""
     last = events.agg(F.max("ts").alias("ts"))
     for i in (0, 1):
-        row = last.select(F.lit(-1 - i).cast("long").alias("event_id"), (F.col("ts") + F.make_dt_interval(F.lit(days + i))).alias("ts"), F.lit(0).cast("long").alias("user_id"), F.lit("closing").alias("event_type"), F.lit(0.0).alias("value"), F.lit(None).cast("string").alias("props"))
+        row = last.select(F.lit(-1 - i).cast("long").alias("event_id"), (F.col("ts") + F.make_dt_interval(F.lit(days + i))).alias("ts"), F.lit(-1).cast("long").alias("user_id"), F.lit("closing").alias("event_type"), F.lit(0.0).alias("value"), F.lit(None).cast("string").alias("props"))
         row.coalesce(1).write.mode("append").parquet(folder)
 
 
