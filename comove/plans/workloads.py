@@ -52,12 +52,12 @@ SWEEPS = {
 SWEEP_BASE = {"supplier": ("supplier_month_cum", 15), "nation": ("nation_month_cum", 14)}
 #: With the size filter off every subset of positions holds something, 2^(w-1) keys a column,
 #: so the comparison with all criteria off runs on shorter windows.
-SHORT = {"w": 8, "nc": 5}
+SHORT = {"w": 7, "nc": 4}
 SHORT_SWEEPS = {
-    "nc": (4, 5, 6, 7, 8),
+    "nc": (3, 4, 5, 6, 7),
     "nr": (4, 5, 6, 7, 8),
     "delta": (0.5, 0.75, 1.0, 1.25),
-    "w": (5, 6, 7, 8, 9),
+    "w": (4, 5, 6, 7, 8),
     "m": (10, 15, 20, 25, 30),
 }
 
