@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from comove.plans import workloads
 
-QUIET = ["pruning_delta_nation", "pruning_nr_nation"]
+QUIET = ["pruning_delta_nation", "pruning_nr_nation", "pruning_nr_supplier"]
 
 
 @pytest.fixture(scope="module")
