@@ -32,3 +32,13 @@ def test_pruning_where_nothing_is_generated_has_no_efficiency(spark, few, name):
     want = sorted(map(tuple, con.sql(workloads.oracles()[name]).fetchall()))
     assert [g[:4] for g in got] == [w[:4] for w in want] and all(g[1] == 0 for g in got)
     assert all(math.isnan(g[4]) and math.isnan(w[4]) for g, w in zip(got, want, strict=True))
+
+
+def test_worked_example_reads_orders(spark, tmp_path):
+    d = str(tmp_path)
+    rows = [(f"{p}-P", 1995 + y, 1000.0 * p + (20_000.0 * y if p < 4 else -15_000.0 * y * (y % 2))) for p in range(5) for y in range(7)]
+    orders = spark.createDataFrame(rows, "o_orderpriority string, y int, o_totalprice double").withColumn("o_orderdate", F.make_date("y", F.lit(6), F.lit(1)))
+    orders.drop("y").write.parquet(f"{d}/orders.parquet")
+    got = {tuple(r)[1:] for r in workloads.worked_example(spark, d).collect()}
+    assert (1998, "1995,1996,1997,1998", "0,1,2,3") in got and (2001, "1996,1997,1998,1999,2000,2001", "0,1,2,3") in got
+    assert {end for end, *_ in got} == set(range(1996, 2002)) and not any(t.startswith("1995") for end, t, _ in got if end == 2001)
