@@ -1,11 +1,17 @@
 """Queries on tables where nothing is found, or with more streams than the given ones."""
 
 import math
+import random
 
 import pytest
 from pyspark.sql import functions as F
 
+from comove.config import ClusterParams
+from comove.operators import growth, incremental, matrix, windows
+from comove.operators.kernel import maximal, members
 from comove.plans import workloads
+from tests.test_engines import cells_of
+from tests.test_wide import kernel_clusters
 
 QUIET = ["pruning_delta_nation", "pruning_nr_nation", "pruning_nr_supplier"]
 
@@ -42,3 +48,26 @@ def test_worked_example_reads_orders(spark, tmp_path):
     got = {tuple(r)[1:] for r in workloads.worked_example(spark, d).collect()}
     assert (1998, "1995,1996,1997,1998", "0,1,2,3") in got and (2001, "1996,1997,1998,1999,2000,2001", "0,1,2,3") in got
     assert {end for end, *_ in got} == set(range(1996, 2002)) and not any(t.startswith("1995") for end, t, _ in got if end == 2001)
+
+
+def test_more_streams_than_a_set_of_words_holds(spark):
+    m, p = 62 * 64 + 30, ClusterParams(4, 2, 0, 5, 3)
+    rng = random.Random(4)
+    columns = [(t, [50 * t + s % 3 if s % 570 == 7 else rng.randint(-(10**7), 10**7) for s in range(m)]) for t in range(5)]
+    found = windows.clusters(windows.significant(growth.mine(cells_of(spark, {"a": columns}), p), p))
+    want = kernel_clusters(columns, p, "a")
+    assert sorted(map(tuple, found.collect())) == want and any("3997" in w[2] for w in want)
+
+
+def test_groups_are_dealt_to_several_tasks(spark):
+    columns = [(t, [t, t + 1, 2 * t]) for t in range(4)]
+    made = incremental.replay(matrix.to_columns(cells_of(spark, {str(g): columns for g in range(12)})), ClusterParams(3, 5, 0, 2, 2))
+    assert len({r["part"] for r in made.select(F.spark_partition_id().alias("part")).collect()}) > 1
+
+
+def test_maximal_sets_and_members_of_wide_masks():
+    rng = random.Random(1)
+    for _ in range(500):
+        found = {rng.getrandbits(rng.choice([4, 8, 200])) & rng.getrandbits(200) for _ in range(rng.choice([0, 1, 5, 25, 300]))}
+        assert maximal(found) == sorted(x for x in found if not any(x != y and x & y == x for y in found))
+        assert all(members(x) == [i for i in range(200) if x >> i & 1] for x in found)
