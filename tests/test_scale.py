@@ -7,7 +7,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from comove.config import ClusterParams
-from comove.operators import growth, incremental, matrix, windows
+from comove.functions import sets
+from comove.operators import growth, incremental, matrix, pairs, windows
 from comove.operators.kernel import maximal, members
 from comove.plans import workloads
 from tests.test_engines import cells_of
@@ -71,3 +72,25 @@ def test_maximal_sets_and_members_of_wide_masks():
         found = {rng.getrandbits(rng.choice([4, 8, 200])) & rng.getrandbits(200) for _ in range(rng.choice([0, 1, 5, 25, 300]))}
         assert maximal(found) == sorted(x for x in found if not any(x != y and x & y == x for y in found))
         assert all(members(x) == [i for i in range(200) if x >> i & 1] for x in found)
+
+
+@pytest.mark.parametrize("constraints", [{"direction", "difference"}, {"difference"}, {"direction"}])
+def test_interval_lists_are_the_pair_groups(spark, constraints):
+    rng = random.Random(6)
+    cells = cells_of(spark, {g: [(t, [None if rng.random() < 0.1 else rng.randint(0, 12) for _ in range(80)]) for t in range(5)] for g in (None, "a")})
+    p = ClusterParams(3, 2, 1, 4, 2, constraints=frozenset(constraints))
+    offsets = pairs.pair_offsets(cells, p)
+    masks = pairs.pair_groups(offsets, p).select("grp", "t1", "t2", sets.members("mask", True).alias("streams"))
+    got, want = (sorted(map(repr, df.collect())) for df in (pairs.intervals(offsets, p), masks))
+    assert got == want and got
+
+
+def test_pair_groups_of_more_streams_than_words_hold(spark, tmp_path):
+    n = 62 * 64 + 5
+    own = spark.range(2 * n).select((F.col("id") % n).alias("l_suppkey"), F.expr(f"make_date(1995, cast(id div {n} + 1 as int), 1)").alias("l_shipdate"), F.expr(f"case when id < {n} then 0.0 else (id % {n}) * 1000000.0 + 1.0 end").alias("l_extendedprice"))
+    own.unionByName(own.where("l_suppkey < 12").withColumn("l_extendedprice", F.lit(0.0))).write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = workloads.queries()["pair_groups_each_supplier_month"](spark, str(tmp_path)).collect()
+    assert got == []
+    own.withColumn("l_extendedprice", F.when(F.col("l_suppkey") >= n - 12, F.month("l_shipdate") * 100.0).otherwise(F.col("l_extendedprice"))).write.parquet(f"{tmp_path}/b/lineitem.parquet")
+    got = workloads.queries()["pair_groups_each_supplier_month"](spark, f"{tmp_path}/b").collect()
+    assert [tuple(r) for r in got] == [("all", 1995 * 12 + 1, 1995 * 12 + 2, ",".join(map(str, [0, *range(n - 12, n)])))]
