@@ -94,3 +94,11 @@ def test_pair_groups_of_more_streams_than_words_hold(spark, tmp_path):
     own.withColumn("l_extendedprice", F.when(F.col("l_suppkey") >= n - 12, F.month("l_shipdate") * 100.0).otherwise(F.col("l_extendedprice"))).write.parquet(f"{tmp_path}/b/lineitem.parquet")
     got = workloads.queries()["pair_groups_each_supplier_month"](spark, f"{tmp_path}/b").collect()
     assert [tuple(r) for r in got] == [("all", 1995 * 12 + 1, 1995 * 12 + 2, ",".join(map(str, [0, *range(n - 12, n)])))]
+
+
+@pytest.mark.parametrize("n", [600, 62 * 64 + 2])
+def test_clusters_of_many_conversations(spark, tmp_path, n):
+    own = spark.range(3 * n).select((F.col("id") % n).alias("conv_id"), F.floor(F.col("id") / n).cast("int").alias("turn"))
+    own.withColumn("text", F.expr("repeat('x', case when conv_id % 2 = 0 then 100 + 10 * turn else 200 - 10 * turn end)")).write.parquet(f"{tmp_path}/conversations.parquet")
+    got = sorted(map(tuple, workloads.queries()["clusters_each_conversation_turn"](spark, str(tmp_path)).collect()))
+    assert got == [("all", "0,1,2", ",".join(map(str, range(i, n, 2))), 3, n // 2) for i in (0, 1)]
