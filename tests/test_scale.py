@@ -2,13 +2,15 @@
 
 import math
 import random
+from itertools import combinations
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from comove.config import ClusterParams
 from comove.functions import sets
-from comove.operators import growth, incremental, matrix, pairs, windows
+from comove.operators import classes, growth, incremental, matrix, pairs, windows
 from comove.operators.kernel import maximal, members
 from comove.plans import workloads
 from tests.test_engines import cells_of
@@ -102,3 +104,54 @@ def test_clusters_of_many_conversations(spark, tmp_path, n):
     own.withColumn("text", F.expr("repeat('x', case when conv_id % 2 = 0 then 100 + 10 * turn else 200 - 10 * turn end)")).write.parquet(f"{tmp_path}/conversations.parquet")
     got = sorted(map(tuple, workloads.queries()["clusters_each_conversation_turn"](spark, str(tmp_path)).collect()))
     assert got == [("all", "0,1,2", ",".join(map(str, range(i, n, 2))), 3, n // 2) for i in (0, 1)]
+
+
+def noisy_columns(rng):
+    """Columns of noise with gaps, some of the streams more than once."""
+    m, t, out = rng.choice([1, 4, 12, 30]), rng.randint(-5, 5), []
+    again, reach, gaps = [rng.randrange(m) for _ in range(rng.choice([0, 0, m]))], rng.choice([2, 6, 40]), rng.choice([0, 0.1, 0.3])
+    for _ in range(rng.randint(1, 8)):
+        own = [None if rng.random() < gaps else rng.randint(-reach, reach) for _ in range(m)]
+        out.append((t, own + [own[s] for s in again]))
+        t += rng.choice([1, 1, 1, 2])
+    return out
+
+
+def noisy_params(rng):
+    w, constraints = rng.randint(2, 6), rng.choice([{"direction", "difference"}, {"difference"}, {"direction"}])
+    return ClusterParams(w, rng.choice([0, 1, 3, 8, 30]), rng.choice([0, 1, 3]), rng.randint(1, 5), rng.randint(2, w), rng.choice(["raw", "flattened"]), frozenset(constraints))
+
+
+def test_classes_find_what_the_kernel_finds():
+    rng, n = random.Random(11), 0
+    for _ in range(300):
+        columns, p, got = noisy_columns(rng), noisy_params(rng), []
+        for t0, _ in columns:
+            own = [(t, v) for t, v in columns if t0 <= t < t0 + p.w]
+            known = np.array([[x is not None for x in v] for _, v in own])
+            for key, sizes, streams in classes.found([t for t, _ in own], np.array([[x or 0 for x in v] for _, v in own]), known, p):
+                sets_of_key = np.split(streams, np.cumsum(sizes)[:-1]) if len(sizes) else []
+                got += [("a", ",".join(map(str, key)), ",".join(map(str, s)), len(key), len(s)) for s in sets_of_key]
+        assert sorted(got) == kernel_clusters(columns, p, "a")
+        n += len(got)
+    assert n > 1000
+
+
+def test_classes_of_several_groups(spark):
+    rng, p = random.Random(2), ClusterParams(4, 12, 1, 3, 3)
+    groups = {g: [(t, [None if rng.random() < 0.1 else rng.randint(0, 20) for _ in range(25)]) for t in range(9) if t != 6] for g in (None, "a")}
+    found = classes.significant(matrix.to_columns(cells_of(spark, groups)), p)
+    want = sorted([r for g, c in groups.items() for r in kernel_clusters(c, p, g)], key=repr)
+    assert sorted(map(tuple, windows.clusters(found).collect()), key=repr) == want and want
+    assert found.where((F.col("first") != F.col("tkey")[0]) | (F.col("second") != F.col("tkey")[1]) | (F.col("last") != F.element_at("tkey", -1)) | (F.col("k") != F.size("tkey"))).isEmpty()
+
+
+def test_clusters_of_many_suppliers_keep_no_shorter_keys(spark, tmp_path):
+    """Half of 600 suppliers on one path, the rest noise: 163 of the 247 keys are asked for, 99 of one first month."""
+    n = 600
+    own = spark.range(8 * n).select((F.col("id") % n).alias("l_suppkey"), F.expr(f"make_date(1995, cast(id div {n} + 1 as int), 1)").alias("l_shipdate"), F.expr(f"case when id % 2 = 0 then 1000.0 * (id div {n}) else pmod(hash(id), 1000000) * 1.0 end").alias("l_extendedprice"))
+    own.write.parquet(f"{tmp_path}/lineitem.parquet")
+    p = workloads.PARAMS["each_supplier_month"].with_(max_entries=100)
+    got = sorted(tuple(r) for r in workloads.clusters(spark, str(tmp_path), "each_supplier_month", p).collect())
+    keys = [key for k in range(4, 9) for key in combinations(range(1995 * 12 + 1, 1995 * 12 + 9), k)]
+    assert got == sorted(("all", ",".join(map(str, key)), ",".join(map(str, range(0, n, 2))), len(key), n // 2) for key in keys)
