@@ -43,6 +43,28 @@ def test_pruning_where_nothing_is_generated_has_no_efficiency(spark, few, name):
     assert all(math.isnan(g[4]) and math.isnan(w[4]) for g, w in zip(got, want, strict=True))
 
 
+def check_where_only_small_sets_are_found(spark, d, name):
+    """Nine months of five streams that move alike: settings that ask for more generate nothing."""
+    import duckdb
+
+    own = spark.range(45).select((F.col("id") % 5).alias("c_custkey"), F.expr("make_date(1995, cast(id div 5 + 1 as int), 1)").alias("day"), F.lit(1.0).alias("price"))
+    spark.range(5).select(F.col("id").alias("c_custkey"), F.col("id").alias("c_nationkey")).write.parquet(f"{d}/customer.parquet")
+    own.toDF("o_custkey", "o_orderdate", "o_totalprice").write.parquet(f"{d}/orders.parquet")
+    own.toDF("l_suppkey", "l_shipdate", "l_quantity").write.parquet(f"{d}/lineitem.parquet")
+    con = duckdb.connect()
+    for t in ("orders", "customer", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{d}/{t}.parquet/*.parquet')")
+    got = sorted(map(tuple, workloads.queries()[name](spark, d).collect()))
+    want = sorted(map(tuple, con.sql(workloads.oracles()[name]).fetchall()))
+    assert [g[:4] for g in got] == [w[:4] for w in want]
+    assert {g[0] for g in got if g[1]} == {v for v, *_ in got if v <= 5} and any(g[3] for g in got)
+    assert all(math.isnan(g[4]) and math.isnan(w[4]) if not g[1] else g[4] == pytest.approx(w[4]) for g, w in zip(got, want, strict=True))
+
+
+def test_pruning_nr_nation_where_large_sets_are_not_generated(spark, tmp_path):
+    check_where_only_small_sets_are_found(spark, str(tmp_path), "pruning_nr_nation")
+
+
 def test_worked_example_reads_orders(spark, tmp_path):
     d = str(tmp_path)
     rows = [(f"{p}-P", 1995 + y, 1000.0 * p + (20_000.0 * y if p < 4 else -15_000.0 * y * (y % 2))) for p in range(5) for y in range(7)]
