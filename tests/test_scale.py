@@ -65,6 +65,10 @@ def test_pruning_nr_nation_where_large_sets_are_not_generated(spark, tmp_path):
     check_where_only_small_sets_are_found(spark, str(tmp_path), "pruning_nr_nation")
 
 
+def test_pruning_nr_supplier_where_large_sets_are_not_generated(spark, tmp_path):
+    check_where_only_small_sets_are_found(spark, str(tmp_path), "pruning_nr_supplier")
+
+
 def test_worked_example_reads_orders(spark, tmp_path):
     d = str(tmp_path)
     rows = [(f"{p}-P", 1995 + y, 1000.0 * p + (20_000.0 * y if p < 4 else -15_000.0 * y * (y % 2))) for p in range(5) for y in range(7)]
