@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 
 from comove.config import ClusterParams
 from comove.functions import sets
-from comove.operators import classes, growth, incremental, matrix, pairs, windows
-from comove.operators.kernel import maximal, members
+from comove.operators import classes, copies, growth, incremental, matrix, pairs, windows
+from comove.operators.kernel import Store, maximal, members
 from comove.plans import workloads
 from tests.test_engines import cells_of
 from tests.test_wide import kernel_clusters
@@ -148,6 +148,37 @@ def noisy_params(rng):
     return ClusterParams(w, rng.choice([0, 1, 3, 8, 30]), rng.choice([0, 1, 3]), rng.randint(1, 5), rng.randint(2, w), rng.choice(["raw", "flattened"]), frozenset(constraints))
 
 
+def test_kernel_of_members_finds_what_the_kernel_finds():
+    """Equal streams are one member: its sets are no wider than the streams that differ."""
+    rng, n = random.Random(12), 0
+    for _ in range(200):
+        columns, p, got = noisy_columns(rng), noisy_params(rng), []
+        known = np.array([[x is not None for x in v] for _, v in columns])
+        m = copies.collapse(np.array([[x or 0 for x in v] for _, v in columns]), known, known.sum(0) > 1)
+        store = Store(p, size=m.size())
+        for i, (t, _) in enumerate(columns):
+            for key, family in store.step(t, [v if k else None for v, k in zip(m.values[i].tolist(), m.known[i].tolist(), strict=True)]):
+                assert all(x.bit_length() <= len({v for v in zip(*(v for _, v in columns), strict=True)}) for x in family)
+                for x in family if len(key) >= p.nc else ():
+                    of = m.streams(np.zeros(x.bit_count(), np.int64), np.array(members(x)))[1].tolist()
+                    got.append(("a", ",".join(map(str, key)), ",".join(map(str, of)), len(key), len(of)))
+                    assert m.size()(x) == len(of)
+        assert sorted(got) == kernel_clusters(columns, p, "a")
+        n += len(got)
+    assert n > 500
+
+
+def test_replay_of_copies_gives_rows_in_parts(spark, monkeypatch):
+    monkeypatch.setattr(incremental, "BATCH", 40)
+    rng, p = random.Random(5), ClusterParams(4, 4, 0, 7, 3)
+    columns = [(t, [rng.randint(0, 9) for _ in range(12)] * 5) for t in range(7)]
+    found = incremental.replay(matrix.to_columns(cells_of(spark, {"a": columns})), p, 3, least=p.nc)
+    want = kernel_clusters(columns, p, "a")
+    assert sorted(map(tuple, windows.clusters(found).collect())) == want and want
+    rows = [([1, 2, 3], np.array([20]), np.arange(20))] * 9
+    assert [b.num_rows for b in incremental.batches("a", iter(rows))] == [2, 2, 2, 2, 1]
+
+
 def test_classes_find_what_the_kernel_finds():
     rng, n = random.Random(11), 0
     for _ in range(300):
