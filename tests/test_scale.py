@@ -194,6 +194,22 @@ def test_classes_find_what_the_kernel_finds():
     assert n > 1000
 
 
+@pytest.mark.parametrize("block", [1, 12, 100])
+def test_classes_in_blocks_find_what_the_kernel_finds(monkeypatch, block):
+    monkeypatch.setattr(classes, "BLOCK", block)
+    test_classes_find_what_the_kernel_finds()
+
+
+def test_members_with_too_few_near_them_are_not_searched(monkeypatch):
+    searched, search = [], classes.cliques
+    monkeypatch.setattr(classes, "cliques", lambda near, *more: searched.append(len(near)) or search(near, *more))
+    steps = np.array([*(1000 * s for s in range(1, 40)), 5, 6, 7])
+    values = np.outer(np.arange(4), steps)
+    got = list(classes.found([0, 1, 2, 3], values, np.ones(values.shape, bool), ClusterParams(4, 6, 0, 3, 4)))
+    assert [(key, sizes.tolist(), streams.tolist()) for key, sizes, streams in got] == [([0, 1, 2, 3], [3], [39, 40, 41])]
+    assert searched == [3]
+
+
 def test_classes_of_several_groups(spark):
     rng, p = random.Random(2), ClusterParams(4, 12, 1, 3, 3)
     groups = {g: [(t, [None if rng.random() < 0.1 else rng.randint(0, 20) for _ in range(25)]) for t in range(9) if t != 6] for g in (None, "a")}
