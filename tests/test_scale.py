@@ -210,6 +210,15 @@ def test_members_with_too_few_near_them_are_not_searched(monkeypatch):
     assert searched == [3]
 
 
+def test_cells_of_many_users_are_computed_once(spark, tmp_path):
+    n = 600
+    own = spark.range(3 * n).select((F.col("id") % n).alias("user_id"), F.expr(f"timestamp_ntz'2024-01-01 00:00:00' + make_interval(0, 0, 0, cast(id div {n} as int))").alias("ts"), F.lit("view").alias("event_type"), F.lit(1.0).alias("value"))
+    own.write.parquet(f"{tmp_path}/events.parquet")
+    found = workloads.queries()["clusters_each_user_day"](spark, str(tmp_path))
+    assert [r["n_streams"] for r in found.collect()] == [n]
+    assert found.inputFiles() and not any("events.parquet" in f for f in found.inputFiles())
+
+
 def test_classes_of_several_groups(spark):
     rng, p = random.Random(2), ClusterParams(4, 12, 1, 3, 3)
     groups = {g: [(t, [None if rng.random() < 0.1 else rng.randint(0, 20) for _ in range(25)]) for t in range(9) if t != 6] for g in (None, "a")}
