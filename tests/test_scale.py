@@ -113,6 +113,17 @@ def test_interval_lists_are_the_pair_groups(spark, constraints):
     assert got == want and got
 
 
+@pytest.mark.parametrize("constraints", [{"direction", "difference"}, {"difference"}, {"direction"}])
+def test_interval_texts_of_columns_are_the_interval_lists(spark, monkeypatch, constraints):
+    monkeypatch.setattr(pairs, "TEXT", 60)
+    rng = random.Random(8)
+    cells = cells_of(spark, {g: [(t, [None if rng.random() < 0.1 else rng.randint(0, 12) for _ in range(40)] * 2) for t in range(6) if t != 2] for g in (None, "a")})
+    p = ClusterParams(3, 2, 1, 4, 2, constraints=frozenset(constraints))
+    want = pairs.intervals(pairs.pair_offsets(cells, p), p).select("grp", "t1", "t2", F.array_join("streams", ",").alias("streams"))
+    got = pairs.interval_texts(matrix.to_columns(cells), p)
+    assert sorted(map(repr, got.collect())) == sorted(map(repr, want.collect())) and got.schema.names == want.schema.names and not got.isEmpty()
+
+
 def test_pair_groups_of_more_streams_than_words_hold(spark, tmp_path):
     n = 62 * 64 + 5
     own = spark.range(2 * n).select((F.col("id") % n).alias("l_suppkey"), F.expr(f"make_date(1995, cast(id div {n} + 1 as int), 1)").alias("l_shipdate"), F.expr(f"case when id < {n} then 0.0 else (id % {n}) * 1000000.0 + 1.0 end").alias("l_extendedprice"))
